@@ -42,7 +42,9 @@ from .common import dropped, load, written
 #: Of 256 parts of the hash space, those whose shingles are ordered by frequency.
 RARE_PARTS = 64
 SKETCH_WORDS = 16
-HUBS = 8
+HUBS = 4
+#: Posting lists above this length are joined on wide rows, with the sketch and first-shingle tests in the join itself.
+LONG_LIST = 128
 #: Buckets of ids by which texts are found again; bounds the broadcast, not the result.
 ID_BUCKETS = 1 << 20
 NODE = "doc_id {id}, sid long, n int, a int, tokens array<long>, rest array<long>, sketch array<long>"
@@ -182,7 +184,7 @@ def components(links: DataFrame, rounds: int = 64) -> DataFrame:
     Each round points every node's larger neighbours, and then itself, to the
     smallest node around it, until nothing changes. Nodes never meet in one task.
     """
-    edges = written(_stars(links, True), "edges")
+    edges = written(links, "edges")
     before = None
     for _ in range(rounds):
         new = written(_stars(_stars(edges, True), False), "edges")
@@ -244,21 +246,27 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     more = _verified(_sketched(pairs, sketches, percent), sets, percent)
     roots = components(roots.select(F.col("sid").alias("a"), F.col("root").alias("b")).unionByName(more))
 
-    # Last pass: every pair that is left, once.
+    # Last pass: every pair that is left.
     dropped(active)
-    active = written(_with_sketch(_active(postings, roots), sketches), "active")
-    largest = active.groupBy("token", "root").agg(F.count("*").alias("n")).groupBy("token").agg(F.max_by("root", F.struct("n", "root")).alias("__big"))
-    few = active.join(largest.withColumnRenamed("token", "__t"), (active["token"] == F.col("__t")) & (active["root"] != F.col("__big"))).drop("__t")
-    x, y = few.alias("x"), active.alias("y")
-    both_few = (F.col("y.root") != F.col("x.__big"))
+    active = written(_active(postings, roots), "active")
+    size = active.groupBy("token", "root").agg(F.count("*").alias("n"))
+    size = size.groupBy("token").agg(F.sum("n").alias("__rows"), F.max_by("root", F.struct("n", "root")).alias("big"))
+    size = written(size.withColumn("__h", F.hash("token")).withColumnRenamed("token", "__t"), "sizes")
+    lists = active.join(size, (active["token"] == size["__t"]) & (F.hash(active["token"]) == size["__h"])).drop("__t", "__h")
+    lists = written(lists, "lists")
+    short, long = lists.where(F.col("__rows") <= LONG_LIST), _with_sketch(lists.where(F.col("__rows") > LONG_LIST), sketches)
+    x, y = _As("x"), _As("y")
     # A shingle's largest component is held against all the others, and those against each other once.
-    once = ~both_few | (F.col("x.sid") < F.col("y.sid"))
+    once = (x["token"] == y["token"]) & (x["root"] != y["root"]) & ((y["root"] == x["big"]) | (x["sid"] < y["sid"])) & _may_link(x, y, percent)
     first = F.get(F.array_intersect("x.mine", "y.mine"), 0) == F.col("x.token")
-    cond = (F.col("x.token") == F.col("y.token")) & (F.col("x.root") != F.col("y.root")) & once & _may_link(_As("x"), _As("y"), percent) & _near(_As("x"), _As("y"), percent) & first
-    pairs = x.join(y, cond).select(F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")).distinct()
+    few = lambda t: t.where("root <> big").alias("x")
+    ends = [F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")]
+    pairs = few(short).join(short.alias("y"), once).select(*ends).distinct()
+    pairs = pairs.unionByName(few(long).join(long.alias("y"), once & _near(x, y, percent) & first).select(*ends)).distinct()
+    pairs = _sketched(written(pairs, "pairs"), sketches, percent)
     last = _verified(pairs, sets, percent)
     roots = components(roots.select(F.col("sid").alias("a"), F.col("root").alias("b")).unionByName(last))
-    dropped(postings, active, sets, sketches, reps)
+    dropped(postings, active, lists, size, sets, sketches, reps)
     return members, roots
 
 
