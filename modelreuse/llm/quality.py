@@ -20,7 +20,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, load
+from .common import load
 
 BUCKETS = 8192
 #: Nats per n-gram below which a document is unlike the trusted target.
@@ -30,7 +30,11 @@ SPACES = " \t\n\x0b\x0c\r"
 
 
 def _words(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit(WORD), F.lit(0))
+    return F.array_remove(F.split(text, r"[\x20\x09-\x0D]+"), "")
+
+
+def _hashes(words: Column) -> Column:
+    return F.transform(words, lambda w: F.xxhash64(w))
 
 
 # Lambdas below never name a column: the optimizer may put the column's expression in its
@@ -42,21 +46,23 @@ def _shifted(items: Column, by: int, width: int) -> Column:
     return F.slice(items, by + 1, F.greatest(F.size(items) - (width - 1), F.lit(0)))
 
 
-def _grams(words: Column) -> Column:
-    """Bucket of every word and every pair of neighbouring words."""
-    one = F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(BUCKETS)).cast("int"))
-    two = F.zip_with(_shifted(words, 0, 2), _shifted(words, 1, 2), lambda a, b: F.pmod(F.xxhash64(a, b), F.lit(BUCKETS)).cast("int"))
-    return F.concat(one, two)
+def _grams(hashes: Column) -> Column:
+    """The hash of every word and of every pair of neighbouring words."""
+    return F.concat(hashes, F.zip_with(_shifted(hashes, 0, 2), _shifted(hashes, 1, 2), lambda a, b: F.xxhash64(a, b)))
+
+
+def _bucket(gram: Column) -> Column:
+    return F.pmod(gram, F.lit(BUCKETS)).cast("int")
 
 
-def _windows(words: Column) -> Column:
+def _windows(hashes: Column) -> Column:
     """The hash of every 3-word window."""
-    pairs = F.zip_with(_shifted(words, 0, 3), _shifted(words, 1, 3), lambda a, b: F.xxhash64(a, b))
-    return F.zip_with(pairs, _shifted(words, 2, 3), lambda h, c: F.xxhash64(h, c))
+    pairs = F.zip_with(_shifted(hashes, 0, 3), _shifted(hashes, 1, 3), lambda a, b: F.xxhash64(a, b))
+    return F.zip_with(pairs, _shifted(hashes, 2, 3), lambda h, c: F.xxhash64(h, c))
 
 
 def base_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, words and the counting rules.
+    """doc_id, the words' hashes and the counting rules.
 
     For the words in repeated 3-word windows, the windows' hashes are sorted with
     their places; equal neighbours are repeated; their places, sorted, cover up
@@ -64,10 +70,10 @@ def base_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """
     d = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     d = d.withColumn("words", _words(F.col("text")))
-    d = d.withColumn("__h", _windows(F.col("words")))
-    d = d.withColumn("__sorted", F.sort_array("__h"))
+    d = d.withColumn("hashes", _hashes(F.col("words")))
+    d = d.withColumn("__h", _windows(F.col("hashes")))
     # Most texts repeat no window; only the others pay for sorting the places.
-    d = d.withColumn("__twice", F.size("__sorted") > F.size(F.array_distinct("__sorted")))
+    d = d.withColumn("__twice", F.size("__h") > F.size(F.array_distinct("__h")))
     placed = F.sort_array(F.transform("__h", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
     d = d.withColumn("__placed", F.when(F.col("__twice"), placed))
     same = F.zip_with(_shifted(F.col("__placed"), 0, 2), _shifted(F.col("__placed"), 1, 2), lambda a, b: F.when(a["h"] == b["h"], F.array(a["i"], b["i"])))
@@ -76,7 +82,7 @@ def base_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     lines = F.filter(F.split("text", "\n"), lambda x: F.length(F.translate(x, SPACES, "")) > 0)
     return d.select(
         "doc_id",
-        "words",
+        "hashes",
         F.size("words").cast("long").alias("n_words"),
         F.length(F.translate("text", SPACES, "")).cast("long").alias("word_chars"),
         (F.length("text") - F.length(F.translate("text", SYMBOLS, ""))).cast("long").alias("n_symbols"),
@@ -85,21 +91,22 @@ def base_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     )
 
 
-def log_ratios(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text_col: str = "text", smoothing: float = 1.0) -> list[float]:
-    """log target - log raw per bucket: counts over all documents, and over those whose id is in ``trusted``.
+def log_ratios(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text_col: str = "text", smoothing: float = 1.0, max_trusted: int = 20000) -> list[float]:
+    """log target - log raw per bucket: raw counts over all documents, target counts over the trusted ones.
 
-    What comes to the driver is one row for each of ``BUCKETS`` buckets.
+    Of the trusted ids at most ``max_trusted`` are used, the first by a hash, so
+    their broadcast is bounded and texts aren't shuffled. What comes to the
+    driver is one row for each of ``BUCKETS`` buckets.
     """
-    good = trusted.select(F.col(id_col).alias("__id")).distinct()
-    marked = docs.select(F.col(id_col).alias("__doc"), _grams(_words(F.coalesce(F.col(text_col), F.lit("")))).alias("g"))
-    raw = marked.select(F.explode("g").alias("b")).groupBy("b").count().collect()
-    target = marked.join(good, marked["__doc"] == good["__id"], "left_semi").select(F.explode("g").alias("b")).groupBy("b").count().collect()
+    good = trusted.select(F.col(id_col).alias("__id")).where(F.col("__id").isNotNull()).distinct().orderBy(F.xxhash64("__id"), "__id").limit(max_trusted).withColumn("__good", F.lit(1))
+    marked = docs.join(F.broadcast(good), docs[id_col] == good["__id"], "left").select("__good", _words(F.coalesce(F.col(text_col), F.lit(""))).alias("__w"))
+    marked = marked.select("__good", _hashes(F.col("__w")).alias("__h")).select("__good", F.explode(_grams(F.col("__h"))).alias("g"))
+    found = marked.groupBy(_bucket(F.col("g")).alias("b")).agg(F.count("*").alias("raw"), F.count("__good").alias("target")).collect()
     p, q = [smoothing] * BUCKETS, [smoothing] * BUCKETS
-    for r in target:
-        p[r["b"]] += r["count"]
-    for r in raw:
-        q[r["b"]] += r["count"]
-    if not target:
+    for r in found:
+        p[r["b"]] += r["target"]
+        q[r["b"]] += r["raw"]
+    if not any(r["target"] for r in found):
         return [0.0] * BUCKETS
     a, b = math.log(sum(p)), math.log(sum(q))
     return [math.log(x) - a - math.log(y) + b for x, y in zip(p, q, strict=True)]
@@ -109,10 +116,10 @@ def judged(docs: DataFrame, ratios: list[float], threshold: float = THRESHOLD, i
     """The counting rules, ``base_failed``, the score and ``kept``."""
     table = F.split(F.lit(",".join(repr(round(x, 6)) for x in ratios)), ",").cast("array<double>")
     d = base_counts(docs, id_col, text_col)
-    total = F.aggregate(_grams(F.col("words")), F.lit(0.0), lambda a, b: a + F.get(table, b))
+    total = F.aggregate(_grams(F.col("hashes")), F.lit(0.0), lambda a, g: a + F.get(table, _bucket(g)))
     d = d.withColumn("score", F.when(F.col("n_words") > 0, total / (2 * F.col("n_words") - 1)).otherwise(0.0))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return d.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("score") >= threshold)).drop("words")
+    return d.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("score") >= threshold)).drop("hashes")
 
 
 def op8_quality_rules(spark, sf_dir: str) -> DataFrame:

@@ -50,7 +50,7 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
-def pieces(raw: np.ndarray, offsets: np.ndarray, limit: int = 8 << 20):
+def pieces(raw: np.ndarray, offsets: np.ndarray, limit: int = 2 << 20):
     """Ranges of rows with at most ``limit`` bytes together (one row at least)."""
     at, n = 0, len(offsets) - 1
     while at < n:
