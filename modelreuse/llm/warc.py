@@ -289,6 +289,7 @@ def page_records(pages: DataFrame, least_bytes: int = 0, id_col: str = "page_id"
     first = p.select("d", "n", "id", "url").where(F.col("n") >= least_bytes).groupBy("d").agg(F.min(F.struct(F.col("id").isNotNull().alias("known"), "id", "url")).alias("first"), F.count("*").alias("rows"), F.first("n").alias("__n"))
     first = first.where("rows > 1").withColumnsRenamed({"d": "__d"})
     # The key has the length too, so both sides are dealt anew and a hot payload can be split.
+    p = with_base32(p, "d", "b32")
     j = p.join(first, (p["d"] == first["__d"]) & (p["n"] == first["__n"]), "left")
     again = F.col("first").isNotNull() & ~(F.col("id").eqNullSafe(F.col("first.id")) & F.col("url").eqNullSafe(F.col("first.url")))
     return j.select(
@@ -296,17 +297,21 @@ def page_records(pages: DataFrame, least_bytes: int = 0, id_col: str = "page_id"
         F.when(again, "revisit").otherwise("response").alias("warc_type"),
         F.col("url").alias("target_uri"),
         F.when(again, F.coalesce(F.col("first.id").cast("string"), F.lit(""))).alias("refers_to"),
-        _base32(F.col("d")).alias("payload_digest"),
+        F.col("b32").alias("payload_digest"),
         F.col("n").alias("payload_length"),
         F.when(~again, F.col("payload")).alias("payload"),
     )
 
 
-def _base32(hex_digest):
-    """Base32 of a SHA-1 in hex: 160 bits are 32 groups of five, without padding."""
-    bits = F.concat(*[F.lpad(F.conv(F.substring(hex_digest, 8 * i + 1, 8), 16, 2), 32, "0") for i in range(5)])
-    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
-    return F.concat(*[F.substring(F.lit(letters), F.conv(F.substring(bits, 5 * i + 1, 5), 2, 10).cast("int") + 1, F.lit(1)) for i in range(32)])
+def with_base32(df: DataFrame, hex_col: str, name: str) -> DataFrame:
+    """Adds the base32 of a SHA-1 in hex: 160 bits are 32 groups of five, without padding.
+
+    The bits are a column of their own, so that they are computed once.
+    """
+    bits = F.concat(*[F.lpad(F.conv(F.substring(hex_col, 8 * i + 1, 8), 16, 2), 32, "0") for i in range(5)])
+    letters = F.lit("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567")
+    digit = lambda i: F.substring(letters, F.conv(F.substring("__bits", 5 * i + 1, 5), 2, 10).cast("int") + 1, F.lit(1))
+    return df.withColumn("__bits", bits).withColumn(name, F.concat(*[digit(i) for i in range(32)])).drop("__bits")
 
 
 def write_archives(rows: DataFrame, path: str) -> None:
@@ -324,10 +329,11 @@ def op10_warc(spark, sf_dir: str) -> DataFrame:
     write_archives(page_records(load(spark, sf_dir, "pages")), path)
     back = read_archives(spark, path)
     response = F.col("warc_type") == "response"
+    back = with_base32(back.withColumn("__sha", F.when(response, F.sha1("payload"))), "__sha", "__own")
     return back.select(
         F.col("record_id").cast("long").alias("page_id"),
         F.when(response, F.octet_length("payload").cast("long")).otherwise(F.col("payload_length")).alias("payload_bytes"),
-        F.when(response, _base32(F.sha1("payload"))).otherwise(F.col("payload_digest")).alias("payload_digest"),
+        F.when(response, F.col("__own")).otherwise(F.col("payload_digest")).alias("payload_digest"),
         F.col("warc_type").alias("record_type"),
         F.col("refers_to").cast("long").alias("refers_to"),
     )
