@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkernel as K
-from .common import load, written
+from .common import load
 
 def sentences(raw: np.ndarray, offsets: np.ndarray):
     """(feature of each word, sentence of each word, row of each sentence, sentence bounds).
@@ -85,14 +85,21 @@ def fit(texts: pa.Array, labels: np.ndarray, steps: int = 500, rate: float = 0.1
     words than labels, they would only memorise the sample.
     """
     raw, offsets = K.buffers(texts)
-    f, s, rows, _ = sentences(raw, offsets)
+    parts, n = [], 0
+    for at, _, r, o in K.pieces(raw, offsets):
+        f, s, rows, _ = sentences(r, o)
+        parts.append((f, (s + n).astype(np.int32), (rows + at).astype(np.int32)))
+        n += len(rows)
+    f, s, rows = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32))
+    del parts
     d, y = len(offsets) - 1, np.asarray(labels, float)
     keys, f = np.unique(f, return_inverse=True)
+    f = f.astype(np.int32)
     # Copies of one passage are one piece of evidence: of the same word between the same neighbours, only the first counts.
     around = K.mix64(np.append(f[1:], 0).astype(np.uint64) << np.uint64(32) | np.append(0, f[:-1]).astype(np.uint64)) + f.astype(np.uint64) if len(f) else f
     first = np.unique(around, return_index=True)[1]
-    pairs = np.unique(np.stack([rows[s[first]], f[first]]), axis=1) if len(f) else np.zeros((2, 0), np.int64)
-    keep = _evidence(pairs[1], y[pairs[0]] > 0, len(keys), int(y.sum()), int(d - y.sum())) >= evidence
+    pairs = np.unique(rows[s[first]].astype(np.int64) * max(1, len(keys)) + f[first]) if len(f) else np.zeros(0, np.int64)
+    keep = _evidence(pairs % max(1, len(keys)), y[pairs // max(1, len(keys))] > 0, len(keys), int(y.sum()), int(d - y.sum())) >= evidence
     use = keep[f]
     f, s, keys = (np.cumsum(keep) - 1)[f[use]], s[use], keys[keep]
     w, b = np.zeros(len(keys)), -6.0
@@ -133,7 +140,7 @@ def held_out(id_col: str = "doc_id"):
     return F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit(""))) % 5 == 0
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int = 4000, max_bytes: int = 32 << 20) -> ToxicityModel:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", max_docs: int = 4000, max_bytes: int = 24 << 20) -> ToxicityModel:
     """Fit on at most ``max_docs`` labelled rows outside the held-out fold, and texts of at most ``max_bytes`` together.
 
     The sample is chosen among the labels (narrow) by a hash, half toxic rows as
@@ -146,16 +153,27 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     toxic = known.where("__y = 1").orderBy(*order).limit(half)
     clean = known.where("__y = 0").orderBy(*order).limit(half)
     chosen = F.broadcast(toxic.unionByName(clean))
-    sample = docs.join(chosen, docs[id_col] == chosen["__id"]).select("__id", "__y", F.col(text_col).alias("__text"))
-    sample = written(sample, "labelled")
-    rows = sample.withColumn("__bytes", F.sum(F.coalesce(F.octet_length("__text"), F.lit(0))).over(_running())).where(F.col("__bytes") <= max_bytes).select("__y", "__text").toArrow()
-    return fit(rows["__text"].combine_chunks() if rows.num_rows else pa.array([], pa.string()), rows["__y"].to_numpy())
+    sample = docs.join(chosen, docs[id_col] == chosen["__id"]).select(F.col("__y").cast("double").alias("y"), F.col(text_col).alias("text"), F.xxhash64("__id").alias("h"), "__id")
+    sample = sample.repartition(1).sortWithinPartitions("h", "__id", "text").select("y", "text")
 
-
-def _running():
-    from pyspark.sql.window import Window
-
-    return Window.orderBy(F.xxhash64("__id"), "__id", "__text").rowsBetween(Window.unboundedPreceding, 0)
+    def run(batches):
+        y, texts, size = [], [], 0
+        for batch in batches:
+            for label, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                size += len(text.as_buffer()) if text.is_valid else 0
+                if size > max_bytes:
+                    break
+                y.append(label)
+                texts.append(text.as_py())
+        m = fit(pa.array(texts, pa.string()), np.array(y, float))
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(m.keys.view(np.int64), 0)), pa.array(np.append(m.weights, m.bias)), pa.array(np.append(np.zeros(len(m.keys), bool), True))], ["key", "weight", "bias"])
+
+    # One task holds the bounded sample; only the model's few words come to the driver.
+    got = sample.mapInArrow(run, "key long, weight double, bias boolean").toArrow()
+    bias = got["bias"].to_numpy()
+    if not bias.any():
+        return ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -6.0)
+    return ToxicityModel(got["key"].to_numpy()[~bias].view(np.uint64), got["weight"].to_numpy()[~bias], float(got["weight"].to_numpy()[bias][0]))
 
 
 def scored(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
