@@ -39,7 +39,9 @@ def chunk_recipes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     store = base.select(F.explode(chunks).alias("chunk")).select(digest(F.col("chunk")).alias("digest"), "chunk").distinct()
     clashes = written(store.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1"), "clashes")
-    if clashes.isEmpty():  # every digest stands for one content: digests are verified identifiers
+    verified = clashes.isEmpty()
+    dropped(clashes)
+    if verified:  # every digest stands for one content: digests are verified identifiers
         return recipes
     # Different chunks under one digest: the identifier is the digest with the chunk's own content hash and length.
     wide = lambda c: F.concat(digest(c), F.unhex(F.sha2(c, 256)), F.encode(F.length(c).cast("string"), "UTF-8"))

@@ -50,9 +50,10 @@ ID_BUCKETS = 1 << 20
 NODE = "doc_id {id}, sid long, n int, a int, tokens array<long>, rest array<long>, sketch array<long>"
 
 
-def _released() -> None:
-    """Let Spark remove the shuffle files of finished steps."""
+def _released(spark) -> None:
+    """Let Spark remove the shuffle files of finished steps: it does so when the driver finds their plans unused."""
     gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
 def prefix_length(n, percent: int):
@@ -194,7 +195,9 @@ def components(links: DataFrame, rounds: int = 64) -> DataFrame:
         if (r["n"], r["h"]) == before:
             break
         before = (r["n"], r["h"])
-    return edges.select(F.col("a").alias("sid"), F.col("b").alias("root"))
+    out = edges.select(F.col("a").alias("sid"), F.col("b").alias("root"))
+    out._scratch = edges._scratch
+    return out
 
 
 def _stars(edges: DataFrame, large: bool) -> DataFrame:
@@ -228,7 +231,8 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     sketches = nodes.where(F.size("sketch") > 0).select("sid", "n", *words).join(sids, "sid", "left_semi").dropDuplicates(["sid"])
     sketches = written(sketches, "sketches")
     dropped(nodes)
-    _released()
+    del nodes
+    _released(docs.sparkSession)
 
     # First pass: every posting list against its hubs.
     hub = lambda p, seed: p.groupBy("token", F.pmod(F.xxhash64("sid", F.lit(seed)), F.lit(HUBS)).alias("__k")).agg(F.min(F.struct("pos", "n", "sid", *[c for c in ("root",) if c in p.columns])).alias("h"))
@@ -237,6 +241,7 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     pairs = pairs.select(F.least(postings["sid"], h["sid"]).alias("a"), F.greatest(postings["sid"], h["sid"]).alias("b")).distinct()
     links = written(_verified(_sketched(pairs, sketches, percent), sets, percent), "links")
     roots = components(links)
+    dropped(links)
 
     # Second pass: hubs again, chosen anew, where components still meet.
     active = written(_active(postings, roots), "active")
@@ -244,10 +249,13 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     pairs = active.join(h, (active["token"] == h["__t"]) & (active["root"] != h["root"]) & _may_link(active, h, percent))
     pairs = pairs.select(F.least(active["sid"], h["sid"]).alias("a"), F.greatest(active["sid"], h["sid"]).alias("b")).distinct()
     more = _verified(_sketched(pairs, sketches, percent), sets, percent)
+    old = roots
     roots = components(roots.select(F.col("sid").alias("a"), F.col("root").alias("b")).unionByName(more))
 
     # Last pass: every pair that is left.
-    dropped(active)
+    dropped(active, old)
+    del pairs, more, h, links
+    _released(docs.sparkSession)
     active = written(_active(postings, roots), "active")
     size = active.groupBy("token", "root").agg(F.count("*").alias("n"))
     size = size.groupBy("token").agg(F.sum("n").alias("__rows"), F.max_by("root", F.struct("n", "root")).alias("big"))
@@ -263,10 +271,11 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     ends = [F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")]
     pairs = few(short).join(short.alias("y"), once).select(*ends).distinct()
     pairs = pairs.unionByName(few(long).join(long.alias("y"), once & _near(x, y, percent) & first).select(*ends)).distinct()
-    pairs = _sketched(written(pairs, "pairs"), sketches, percent)
-    last = _verified(pairs, sets, percent)
+    met = written(pairs, "pairs")
+    last = _verified(_sketched(met, sketches, percent), sets, percent)
+    old = roots
     roots = components(roots.select(F.col("sid").alias("a"), F.col("root").alias("b")).unionByName(last))
-    dropped(postings, active, lists, size, sets, sketches, reps)
+    dropped(postings, active, lists, size, sets, sketches, reps, met, old)
     return members, roots
 
 
@@ -302,7 +311,10 @@ def _with_sketch(active: DataFrame, sketches: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
-    members, roots = linked_nodes(docs, k, percent, id_col, text_col)
+    return _labelled(*linked_nodes(docs, k, percent, id_col, text_col))
+
+
+def _labelled(members: DataFrame, roots: DataFrame) -> DataFrame:
     r = roots.withColumnRenamed("sid", "__sid")
     m = members.join(r, members["sid"] == r["__sid"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("root", "sid").alias("root"))
     some = m.where("n_shingles > 0")
@@ -313,8 +325,10 @@ def near_duplicates(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str
 
 def one_of_each(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents with the smallest id of their component, with all columns; rows of one id share its fate."""
-    drop = near_duplicates(docs, k, percent, id_col, text_col).where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct()
-    drop = written(drop, "near")
+    members, roots = linked_nodes(docs, k, percent, id_col, text_col)
+    drop = written(_labelled(members, roots).where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct(), "near")
+    dropped(members, roots)
+    _released(docs.sparkSession)
     return docs.join(drop, docs[id_col] == drop["__id"], "left_anti")
 
 
