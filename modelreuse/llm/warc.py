@@ -14,7 +14,7 @@ and retried tasks leave no trace.
 
 Defined cases: a null payload is empty; a payload below ``least_bytes`` is never
 a revisit; of equal payloads the smallest page_id is the response (repeated rows
-of one page_id: one row is, chosen by its url); null ids are smallest and written
+of one page_id: one row is, chosen by its url); null ids are largest and written
 as an empty id; an empty table makes no archive and reads as no rows.
 """
 
@@ -286,7 +286,7 @@ def page_records(pages: DataFrame, least_bytes: int = 0, id_col: str = "page_id"
     html = F.coalesce(F.col(html_col), F.lit(""))
     p = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), F.encode(html, "UTF-8").alias("payload"))
     p = p.withColumn("n", F.octet_length("payload").cast("long")).withColumn("d", F.sha1("payload"))
-    first = p.select("d", "n", "id", "url").where(F.col("n") >= least_bytes).groupBy("d").agg(F.min(F.struct(F.col("id").isNotNull().alias("known"), "id", "url")).alias("first"), F.count("*").alias("rows"), F.first("n").alias("__n"))
+    first = p.select("d", "n", "id", "url").where(F.col("n") >= least_bytes).groupBy("d").agg(F.min(F.struct(F.col("id").isNull().alias("unknown"), "id", "url")).alias("first"), F.count("*").alias("rows"), F.first("n").alias("__n"))
     first = first.where("rows > 1").withColumnsRenamed({"d": "__d"})
     # The key has the length too, so both sides are dealt anew and a hot payload can be split.
     p = with_base32(p, "d", "b32")
