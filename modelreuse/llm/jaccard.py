@@ -12,8 +12,8 @@ the parities of its hash bins differ), and, last, the exact overlap, once for
 each pair.
 
 The result is connected components, so pairs inside a component need no look.
-A first pass joins each prefix shingle's nodes with a few hubs and links what
-is similar; a second does so again where components still meet; the last pass
+A first pass joins each prefix shingle's nodes with a few hubs and links each
+to its nearest where they are similar; a second does so again where components still meet; the last pass
 looks at every pair that is left: those that share a prefix shingle across
 components, each once, at the first shingle they share. So a large group of
 near copies costs its links to hubs and not all its pairs, and no link between
@@ -238,8 +238,8 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     hub = lambda p, seed: p.groupBy("token", F.pmod(F.xxhash64("sid", F.lit(seed)), F.lit(HUBS)).alias("__k")).agg(F.min(F.struct("pos", "n", "sid", *[c for c in ("root",) if c in p.columns])).alias("h"))
     h = hub(postings, 0).select(F.col("token").alias("__t"), "h.*")
     pairs = postings.join(h, (postings["token"] == h["__t"]) & (postings["sid"] != h["sid"]) & _may_link(postings, h, percent))
-    pairs = pairs.select(F.least(postings["sid"], h["sid"]).alias("a"), F.greatest(postings["sid"], h["sid"]).alias("b")).distinct()
-    links = written(_verified(_sketched(pairs, sketches, percent), sets, percent), "links")
+    pairs = pairs.select(postings["sid"].alias("a"), h["sid"].alias("b")).distinct()
+    links = written(_verified(_closest(pairs, sketches, percent), sets, percent), "links")
     roots = components(links)
     dropped(links)
 
@@ -247,8 +247,8 @@ def linked_nodes(docs: DataFrame, k: int = 4, percent: int = 85, id_col: str = "
     active = written(_active(postings, roots), "active")
     h = hub(active, 1).select(F.col("token").alias("__t"), "h.*")
     pairs = active.join(h, (active["token"] == h["__t"]) & (active["root"] != h["root"]) & _may_link(active, h, percent))
-    pairs = pairs.select(F.least(active["sid"], h["sid"]).alias("a"), F.greatest(active["sid"], h["sid"]).alias("b")).distinct()
-    more = _verified(_sketched(pairs, sketches, percent), sets, percent)
+    pairs = pairs.select(active["sid"].alias("a"), h["sid"].alias("b")).distinct()
+    more = _verified(_closest(pairs, sketches, percent), sets, percent)
     old = roots
     roots = components(roots.select(F.col("sid").alias("a"), F.col("root").alias("b")).unionByName(more))
 
@@ -294,6 +294,18 @@ def _sketched(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
     return pairs.join(x, F.col("a") == F.col("x.sid")).join(y, F.col("b") == F.col("y.sid")).where(_near(_As("x"), _As("y"), percent)).select("a", "b")
 
 
+def _closest(pairs: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """Of each node a's hubs b, the nearest by sketch in each of two halves: if that one isn't similar, the others hardly are.
+
+    Only sets of these pairs are compared now; whatever this leaves apart, the last pass looks at.
+    """
+    x, y = sketches.alias("x"), sketches.alias("y")
+    bits = reduce(lambda a, b: a + b, [F.bit_count(F.col(f"x.{c}").bitwiseXOR(F.col(f"y.{c}"))) for c in _sketch_columns()])
+    near = pairs.join(x, F.col("a") == F.col("x.sid")).join(y, F.col("b") == F.col("y.sid")).where(_near(_As("x"), _As("y"), percent)).select("a", "b", bits.alias("d"))
+    best = near.groupBy("a", F.pmod(F.xxhash64("b"), F.lit(2)).alias("half")).agg(F.min(F.struct("d", "b")).alias("m"))
+    return best.select(F.least("a", "m.b").alias("a"), F.greatest("a", "m.b").alias("b")).distinct()
+
+
 def _active(postings: DataFrame, roots: DataFrame) -> DataFrame:
     """The postings of shingles in which components still meet, with ``root``."""
     r = roots.withColumnRenamed("sid", "__sid")
