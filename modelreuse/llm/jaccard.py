@@ -102,7 +102,7 @@ def _nodes(docs: DataFrame, k: int, percent: int, id_col: str, text_col: str) ->
                     ["doc_id", "sid", "n", "a", "tokens", "rest", "sketch"],
                 )
 
-    return d.mapInArrow(run, schema)
+    return d.mapInArrow(K.trimmed(run), schema)
 
 
 def _lists(parts: list[np.ndarray]) -> pa.Array:
@@ -168,7 +168,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, k: int, id_col: str, text_col: str
                 if right:
                     yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, to - at).take(pa.array(right)), _lists([found[i].view(np.int64) for i in right])], ["sid", "shingles"])
 
-    return d.mapInArrow(run, "sid long, shingles array<long>").dropDuplicates(["sid"])
+    return d.mapInArrow(K.trimmed(run), "sid long, shingles array<long>").dropDuplicates(["sid"])
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:

@@ -105,7 +105,8 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     # Full repeats of a row have one plan row each; joined as they stand they would multiply.
     plan = plan.groupBy("__id", "__xt", "__pass").agg(F.min("__position").alias("__position"))
     keyed = docs.withColumn("__own", F.xxhash64(text_col))
-    out = keyed.join(plan, keyed[id_col].eqNullSafe(plan["__id"]) & (keyed["__own"] == plan["__xt"]))
+    # The narrow plan is hashed, part by part, so that the texts need no sort for the join.
+    out = keyed.join(plan.hint("shuffle_hash"), keyed[id_col].eqNullSafe(plan["__id"]) & (keyed["__own"] == plan["__xt"]))
     n = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return out.repartitionByRange(n, "__position", "__id").sortWithinPartitions("__position", "__id").select(*docs.columns)
 

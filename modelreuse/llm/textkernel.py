@@ -7,6 +7,10 @@ rule ``[^\\x20\\x09-\\x0D]+`` because those separators are ASCII.
 
 from __future__ import annotations
 
+import ctypes
+import gc
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 
@@ -30,6 +34,24 @@ _BYTE = mix64(np.arange(1, 257, dtype=np.uint64) * _MULT)
 _POWERS = np.cumprod(np.full(4096, _MULT | np.uint64(1), np.uint64), dtype=np.uint64)
 
 
+def trimmed(run: Callable) -> Callable:
+    """``run`` for mapInArrow, giving its task's memory back to the system at the end.
+
+    Workers wait for more tasks for a minute; what they freed but kept would
+    count on the executor beside the JVM stages that follow.
+    """
+
+    def wrapped(batches):
+        yield from run(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim:
+            trim(0)
+
+    return wrapped
+
+
 def _powers(n: int) -> np.ndarray:
     if n <= len(_POWERS):
         return _POWERS

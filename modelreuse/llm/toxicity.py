@@ -169,7 +169,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         yield pa.RecordBatch.from_arrays([pa.array(np.append(m.keys.view(np.int64), 0)), pa.array(np.append(m.weights, m.bias)), pa.array(np.append(np.zeros(len(m.keys), bool), True))], ["key", "weight", "bias"])
 
     # One task holds the bounded sample; only the model's few words come to the driver.
-    got = sample.mapInArrow(run, "key long, weight double, bias boolean").toArrow()
+    got = sample.mapInArrow(K.trimmed(run), "key long, weight double, bias boolean").toArrow()
     bias = got["bias"].to_numpy()
     if not bias.any():
         return ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -6.0)
@@ -186,7 +186,7 @@ def scored(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id", text_c
             found = [model.scores(r, o)[0] for _, _, r, o in K.pieces(raw, offsets)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate(found) if found else np.zeros(0))], ["doc_id", "score"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(K.trimmed(run), schema)
 
 
 def offending_sentences(docs: DataFrame, model: ToxicityModel, at_least: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -203,7 +203,7 @@ def offending_sentences(docs: DataFrame, model: ToxicityModel, at_least: float =
                 text = [bytes(r[x:y]).decode("utf-8", "replace") for x, y in spans[hit]]
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(rows[hit] + a)), pa.array(spans[hit, 0] - o[rows[hit]]), pa.array(spans[hit, 1] - o[rows[hit]]), pa.array(p[hit]), pa.array(text, pa.string())], ["doc_id", "start", "end", "score", "sentence"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(K.trimmed(run), schema)
 
 
 def clean_documents(docs: DataFrame, model: ToxicityModel, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
@@ -216,7 +216,7 @@ def clean_documents(docs: DataFrame, model: ToxicityModel, threshold: float = 0.
             found = [model.scores(r, o)[0] for _, _, r, o in K.pieces(raw, offsets)]
             yield batch.filter(pa.array(np.concatenate(found) < threshold if found else np.zeros(0, bool)))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(K.trimmed(run), docs.schema)
 
 
 def op7_toxicity(spark, sf_dir: str) -> DataFrame:
