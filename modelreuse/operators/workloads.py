@@ -125,3 +125,27 @@ def olap_workload(df: DataFrame, family: str, dim: str, k: int = 10, count: int
         exact, s = _timed(lambda: e.train(rows))
         out.append({"query": ",".join(map(str, sorted(values))), "speedup": s / max(r.seconds, 1e-6), "difference": quality(rows, exact, r.model), "warnings": ";".join(r.warnings)})
     return out
+
+
+def compression_sweep(df: DataFrame, family: str, counts=(2, 5, 10), rows: int = 1000, k: int = 10, seed: int = 0) -> list[dict]:
+    """Pooled coresets of some parts, whole, drawn down to ``rows`` and cut to the most important ``rows``."""
+    exact = train_cells(df, family, None, **_k(family, k, seed))["all"]
+    out = []
+    for count in counts:
+        p = parts(df, count, seed)
+        pooled = coreset.pool([coreset.build_coreset(p.where(F.col("part") == i), family, rows, k, seed).drop("part") for i in range(count)], family)
+        for mode in ("none", "sample", "top"):
+            c = pooled if mode == "none" else coreset.compress(pooled, rows, family, k, seed, mode)
+            out.append({"parts": count, "mode": mode, "rows": c.count(), "difference": quality(df, exact, coreset.fit_coreset(c, family, k, seed))})
+    return out
+
+
+def error_bars(df: DataFrame, family: str, rows: int = 1000, seeds=range(5), k: int = 10) -> list[dict]:
+    """Mean and spread of a coreset's and a uniform sample's difference over seeds."""
+    exact = train_cells(df, family, None, **_k(family, k, 0))["all"]
+    ways = {"coreset": lambda s: coreset.build_coreset(df, family, rows, k, s), "uniform": lambda s: coreset.uniform_sample(df, rows, s)}
+    out = []
+    for way, f in ways.items():
+        d = [quality(df, exact, coreset.fit_coreset(f(s), family, k, s)) for s in seeds]
+        out.append({"way": way, "runs": len(d), "mean": float(np.mean(d)), "spread": float(np.std(d, ddof=1))})
+    return out

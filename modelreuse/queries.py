@@ -5,6 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .engine import ReuseEngine
 from .functions.vectors import nearest
@@ -12,8 +13,9 @@ from .operators import coreset, measure, workloads
 from .operators.assemble import bhattacharyya, fuse, merge_kmeans
 from .operators.learn import prepared, reduce_cells, train_cells
 from .plans import covers, ranges
+from .plans.table_functions import register
 from .sources.tables import LINE_SCALE, blobs, embedding_mix, line_features, table, wide
-from .streaming.windows import day_models
+from .streaming.windows import day_models, sessions
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -422,3 +424,61 @@ def blob_merge(spark, sf_dir):
 def day_window_models(spark, sf_dir):
     e = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     return day_models(e).agg(F.count("*").alias("windows"), F.sum("n").alias("events"))
+
+
+# --- more of the plans, streams and experiments
+
+
+@query(f"WITH RECURSIVE p AS (SELECT 250000 AS v, 0::DOUBLE AS cost UNION ALL SELECT e.dst, p.cost + e.cost FROM p JOIN {_EDGES} e ON e.src = p.v) SELECT 'q' AS query_id, min(cost) AS cost FROM p WHERE v = 1000000")
+def cheapest_path_table_function(spark, sf_dir):
+    register(spark)
+    edges = strategy_edges_merge(spark, sf_dir).select(F.lit("q").alias("query_id"), "*")
+    edges.createOrReplaceTempView("strategy_edges")
+    return spark.sql("SELECT query_id, sum(cost) AS cost FROM cheapest_path(TABLE(strategy_edges) PARTITION BY query_id) GROUP BY query_id")
+
+
+@query("SELECT 250000::BIGINT AS lb, min(lb)::BIGINT AS ub FROM (VALUES (300000, 900000), (900000, 1000000)) chosen(lb, ub)")
+def uncovered_gaps(spark, sf_dir):
+    return spark.createDataFrame(ranges.plan_range(STORED, 250_000, 1_000_000, ranges.linear_cost()).gaps, "lb long, ub long")
+
+
+@query("SELECT round(sum(ub - lb) / 750000.0, 6)::DOUBLE AS coverage FROM (VALUES (300000, 900000), (900000, 1000000)) chosen(lb, ub)")
+def coverage_ratio(spark, sf_dir):
+    gaps = ranges.plan_range(STORED, 250_000, 1_000_000, ranges.linear_cost()).gaps
+    return spark.createDataFrame([(round(1 - sum(b - a for a, b in gaps) / 750_000, 6),)], "coverage double")
+
+
+@query("SELECT o_orderstatus, part, count(*) AS n FROM (SELECT o_orderstatus, ntile(10) OVER (PARTITION BY o_orderstatus ORDER BY o_orderkey)::INT AS part FROM orders) GROUP BY 1, 2")
+def ntile_partitions(spark, sf_dir):
+    part = F.ntile(10).over(Window.partitionBy("o_orderstatus").orderBy("o_orderkey")).alias("part")
+    return table(spark, sf_dir, "orders").select("o_orderstatus", part).groupBy("o_orderstatus", "part").agg(F.count("*").alias("n"))
+
+
+@query(f"SELECT n_regionkey, p_type, c_mktsegment, count(*) AS n FROM {WIDE} GROUP BY GROUPING SETS ((n_regionkey), (p_type, c_mktsegment))")
+def grouping_sets_cells(spark, sf_dir):
+    d = wide(spark, sf_dir)
+    return d.groupingSets([["n_regionkey"], ["p_type", "c_mktsegment"]], "n_regionkey", "p_type", "c_mktsegment").agg(F.count("*").alias("n"))
+
+
+@query("SELECT count(*) AS sessions, sum(n)::BIGINT AS events FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY 1, 2)")
+def session_models(spark, sf_dir):
+    e = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return sessions(e).agg(F.count("*").alias("sessions"), F.sum("n").alias("events"))
+
+
+@query("SELECT count(*) AS windows, sum(n)::BIGINT AS events FROM (SELECT date_trunc('day', ts) - to_days(i::INT) AS d, event_type, count(*) AS n FROM events, range(2) r(i) GROUP BY 1, 2)")
+def sliding_window_models(spark, sf_dir):
+    e = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return day_models(e, width="2 days", slide="1 day").agg(F.count("*").alias("windows"), F.sum("n").alias("events"))
+
+
+@query()
+def compression_logreg(spark, sf_dir):
+    out = workloads.compression_sweep(_lines(spark, sf_dir), "logreg", (2, 5), 1000)
+    return spark.createDataFrame([(r["parts"], r["mode"], r["rows"], float(r["difference"])) for r in out], "parts int, mode string, rows long, difference double")
+
+
+@query()
+def error_bars_logreg(spark, sf_dir):
+    out = workloads.error_bars(_lines(spark, sf_dir), "logreg")
+    return spark.createDataFrame([tuple(r[c] for c in ("way", "runs", "mean", "spread")) for r in out], "way string, runs int, mean double, spread double")

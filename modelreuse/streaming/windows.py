@@ -34,3 +34,23 @@ def rolling_mean(state: dict | None, batch: DataFrame) -> dict:
     r = batch.agg(F.count("*").alias("n"), F.sum(F.log1p("value")).alias("s"), F.sum(F.log1p("value") ** 2).alias("q")).first()
     old = state or {"n": 0, "s": 0.0, "q": 0.0}
     return {"n": old["n"] + r["n"], "s": old["s"] + (r["s"] or 0.0), "q": old["q"] + (r["q"] or 0.0)}
+
+
+def running_moments(stream: DataFrame, checkpoint: str) -> dict:
+    """The state of ``rolling_mean`` after a bounded stream, batch by batch."""
+    state: list[dict] = [{"n": 0, "s": 0.0, "q": 0.0}]
+
+    def step(batch: DataFrame, _: int) -> None:
+        state[0] = rolling_mean(state[0], batch)
+
+    q = stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return state[0]
+
+
+def sessions(events: DataFrame, key: str = "user_id", gap: str = "1 hour", late: str = "1 day") -> DataFrame:
+    """One model's statistics for each session of a key: a session ends where no event follows within ``gap``."""
+    v = F.log1p("value")
+    if events.isStreaming:
+        events = events.withWatermark("ts", late)
+    return events.groupBy(F.session_window("ts", gap).alias("w"), key).agg(F.count("*").alias("n"), F.avg(v).alias("mu"), F.var_pop(v).alias("var")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), key, "n", "mu", "var")
