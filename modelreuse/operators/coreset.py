@@ -131,7 +131,8 @@ def pool(coresets: list[DataFrame], family: str) -> DataFrame:
 def compress(pooled: DataFrame, m: int, family: str, k: int = 10, seed: int = 0, mode: str = "sample") -> DataFrame:
     """A coreset of the pooled coreset: drawn by importance, or the m most important with the total weight kept."""
     if mode == "sample":
-        return build_coreset(pooled, family, m, k, seed, weight="w")
+        # Rows of a coreset have small hashes under the seed they were drawn by; a second draw needs hashes of its own.
+        return build_coreset(pooled, family, m, k, seed * 1009 + m + 1, weight="w")
     s = importance(pooled, family, k, seed, "w")
     top = s.orderBy(F.desc("p"), "tid").limit(m)
     scale = pooled.agg(F.sum("w").alias("w")).first()["w"] / top.agg(F.sum("w").alias("w")).first()["w"]

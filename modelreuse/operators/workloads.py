@@ -134,8 +134,11 @@ def compression_sweep(df: DataFrame, family: str, counts=(2, 5, 10), rows: int =
     for count in counts:
         p = parts(df, count, seed)
         pooled = coreset.pool([coreset.build_coreset(p.where(F.col("part") == i), family, rows, k, seed).drop("part") for i in range(count)], family)
+        pooled = df.sparkSession.createDataFrame(pooled.toPandas(), pooled.schema)
         for mode in ("none", "sample", "top"):
             c = pooled if mode == "none" else coreset.compress(pooled, rows, family, k, seed, mode)
+            # The learner reads a coreset once an iteration; as rows of coreset size it isn't drawn again each time.
+            c = df.sparkSession.createDataFrame(c.toPandas(), c.schema)
             out.append({"parts": count, "mode": mode, "rows": c.count(), "difference": quality(df, exact, coreset.fit_coreset(c, family, k, seed))})
     return out
 
@@ -146,6 +149,9 @@ def error_bars(df: DataFrame, family: str, rows: int = 1000, seeds=range(5), k:
     ways = {"coreset": lambda s: coreset.build_coreset(df, family, rows, k, s), "uniform": lambda s: coreset.uniform_sample(df, rows, s)}
     out = []
     for way, f in ways.items():
-        d = [quality(df, exact, coreset.fit_coreset(f(s), family, k, s)) for s in seeds]
+        d = []
+        for s in seeds:
+            c = f(s).withColumn("family", F.lit(family))
+            d.append(quality(df, exact, coreset.fit_coreset(df.sparkSession.createDataFrame(c.toPandas(), c.schema), family, k, s)))
         out.append({"way": way, "runs": len(d), "mean": float(np.mean(d)), "spread": float(np.std(d, ddof=1))})
     return out

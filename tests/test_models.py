@@ -128,3 +128,22 @@ def test_weights_stand_for_repeats_and_agreement(spark):
 def test_reduction_adds_up(spark):
     d = spark.createDataFrame([(i, [float(i)], 0.0) for i in range(10)], "tid long, x array<double>, y double").repartition(3)
     assert reduce_cells(prepared(d), lambda p, x, y, w: np.array([x.sum(), w.sum()]), {"all": None})["all"].tolist() == [45.0, 10.0]
+
+
+def test_compressing_keeps_size_and_weight(spark):
+    d = blobs(spark, 20000, 4, 5)
+    c = coreset.build_coreset(d, "kmeans", 2000, 5, 0)
+    s = coreset.compress(c, 1000, "kmeans", 5, 0)
+    n, w = s.agg(F.count("*"), F.sum("w")).first()
+    assert 850 < n < 1150
+    assert abs(w / 20000 - 1) < 0.15
+
+
+def test_cheapest_path_in_sql(spark):
+    from modelreuse.plans.table_functions import register
+
+    register(spark)
+    rows = [("a", 0, 5, 5.0, None), ("a", 0, 9, 4.0, "m"), ("a", 5, 9, 1.0, "n"), ("b", 2, 3, 1.0, None)]
+    spark.createDataFrame(rows, "query_id string, src long, dst long, cost double, model string").createOrReplaceTempView("some_edges")
+    got = spark.sql("SELECT * FROM cheapest_path(TABLE(some_edges) PARTITION BY query_id)").collect()
+    assert sorted((r.query_id, r.src, r.dst, r.cost) for r in got) == [("a", 0, 9, 4.0), ("b", 2, 3, 1.0)]
