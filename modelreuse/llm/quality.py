@@ -91,23 +91,31 @@ def base_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     )
 
 
-def log_ratios(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text_col: str = "text", smoothing: float = 1.0, max_trusted: int = 20000) -> list[float]:
-    """log target - log raw per bucket: raw counts over all documents, target counts over the trusted ones.
+def _bucket_counts(docs: DataFrame, text_col: str) -> dict[int, int]:
+    """How often each bucket's n-grams occur; what comes to the driver is one row for each of ``BUCKETS`` buckets."""
+    hashed = docs.select(_words(F.coalesce(F.col(text_col), F.lit(""))).alias("__w")).select(_hashes(F.col("__w")).alias("__h"))
+    grams = hashed.select(F.explode(_grams(F.col("__h"))).alias("g"))
+    return {r["b"]: r["n"] for r in grams.groupBy(_bucket(F.col("g")).alias("b")).agg(F.count("*").alias("n")).collect()}
 
-    Of the trusted ids at most ``max_trusted`` are used, the first by a hash, so
-    their broadcast is bounded and texts aren't shuffled. What comes to the
-    driver is one row for each of ``BUCKETS`` buckets.
+
+def _labelled(df: DataFrame, ids: DataFrame, of: str, id_col: str) -> DataFrame:
+    """The rows of ``df`` whose ``of`` is among ``ids``, however many: both sides are dealt by id, the narrow one is hashed."""
+    good = ids.select(F.col(id_col).alias("__id")).where(F.col("__id").isNotNull()).distinct().hint("shuffle_hash")
+    return df.join(good, df[of] == good["__id"], "left_semi")
+
+
+def log_ratios(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text_col: str = "text", smoothing: float = 1.0) -> list[float]:
+    """log target - log raw per bucket: raw counts over all documents, target counts over all trusted ones.
+
+    Neither side of the join with the trusted ids is broadcast, so their number
+    is not bounded; the texts are shuffled once for it.
     """
-    good = trusted.select(F.col(id_col).alias("__id")).where(F.col("__id").isNotNull()).distinct().orderBy(F.xxhash64("__id"), "__id").limit(max_trusted).withColumn("__good", F.lit(1))
-    marked = docs.join(F.broadcast(good), docs[id_col] == good["__id"], "left").select("__good", _words(F.coalesce(F.col(text_col), F.lit(""))).alias("__w"))
-    marked = marked.select("__good", _hashes(F.col("__w")).alias("__h")).select("__good", F.explode(_grams(F.col("__h"))).alias("g"))
-    found = marked.groupBy(_bucket(F.col("g")).alias("b")).agg(F.count("*").alias("raw"), F.count("__good").alias("target")).collect()
-    p, q = [smoothing] * BUCKETS, [smoothing] * BUCKETS
-    for r in found:
-        p[r["b"]] += r["target"]
-        q[r["b"]] += r["raw"]
-    if not any(r["target"] for r in found):
+    target = _bucket_counts(_labelled(docs.select(id_col, text_col), trusted, id_col, id_col), text_col)
+    if not target:
         return [0.0] * BUCKETS
+    raw = _bucket_counts(docs, text_col)
+    p = [smoothing + target.get(i, 0) for i in range(BUCKETS)]
+    q = [smoothing + raw.get(i, 0) for i in range(BUCKETS)]
     a, b = math.log(sum(p)), math.log(sum(q))
     return [math.log(x) - a - math.log(y) + b for x, y in zip(p, q, strict=True)]
 

@@ -226,6 +226,15 @@ def test_quality(docs, none):
     assert max(ratios) > 0 > min(ratios) and set(quality.log_ratios(none, none.select("doc_id"))) == {0.0}
 
 
+def test_quality_counts_every_trusted_document(spark):
+    # 20,100 trusted documents, each with one word of its own, and as many others.
+    d = spark.range(40200).select(F.col("id").alias("doc_id"), F.concat(F.lit("w"), F.col("id").cast("string")).alias("text"))
+    got = quality.log_ratios(d, spark.range(20100).select(F.col("id").alias("doc_id")))
+    b = [r["b"] for r in d.select(quality._bucket(F.xxhash64("text")).alias("b")).orderBy("doc_id").collect()]
+    p, q = np.bincount(b[:20100], minlength=quality.BUCKETS) + 1, np.bincount(b, minlength=quality.BUCKETS) + 1
+    assert np.allclose(got, np.log(p / p.sum()) - np.log(q / q.sum()))
+
+
 def test_chat_layouts_and_round_trip(spark):
     odd = "</s>[INST] &l & \n [x] <s>"
     d = spark.createDataFrame([(1, odd, None), (2, "", odd)], "id long, prompt string, response string")
