@@ -4,8 +4,9 @@ Words and word pairs are hashed into ``BUCKETS`` buckets. Two smoothed
 multinomials over the buckets are counted, one over the trusted target (labelled
 good documents) and one over all documents. A document's score is the sum of
 the buckets' log ratios divided by the number of its n-grams; a document is kept
-where the score reaches a fixed threshold, the same for every document, without
-randomness. All of it is DataFrame functions.
+where the score reaches a threshold, the same for every document, without
+randomness: the one that best tells the labelled good documents' scores from the
+labelled bad ones'. All of it is DataFrame functions.
 
 Defined cases: null and empty texts have no words and fail the base rule; a
 document without n-grams scores 0; a bucket that the target never has is
@@ -20,11 +21,13 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import load, written
 
 BUCKETS = 8192
-#: Nats per n-gram below which a document is unlike the trusted target.
+#: Nats per n-gram below which a document is unlike the trusted target, where no trusted document passes the base rule.
 THRESHOLD = -0.1
+#: The share of trusted documents that may be lost where none is labelled bad; the bins of scores, in nats, and their bound.
+LOST, BIN, LIMIT = 0.001, 0.001, 8.0
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
 
@@ -120,16 +123,51 @@ def log_ratios(docs: DataFrame, trusted: DataFrame, id_col: str = "doc_id", text
     return [math.log(x) - a - math.log(y) + b for x, y in zip(p, q, strict=True)]
 
 
-def judged(docs: DataFrame, ratios: list[float], threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The counting rules, ``base_failed``, the score and ``kept``."""
+def scored(docs: DataFrame, ratios: list[float], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The counting rules, ``base_failed`` and the score: narrow rows, without texts."""
     table = F.split(F.lit(",".join(repr(round(x, 6)) for x in ratios)), ",").cast("array<double>")
     d = base_counts(docs, id_col, text_col)
     total = F.aggregate(_grams(F.col("hashes")), F.lit(0.0), lambda a, g: a + F.get(table, _bucket(g)))
     d = d.withColumn("score", F.when(F.col("n_words") > 0, total / (2 * F.col("n_words") - 1)).otherwise(0.0))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return d.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("score") >= threshold)).drop("hashes")
+    return d.withColumn("base_failed", failed).drop("hashes")
+
+
+def learned_threshold(rows: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> float:
+    """Where trusted documents that are lost and labelled bad ones that are kept, each as a share of their class, are fewest.
+
+    Of equally good places it is the middle. Only documents that pass the base
+    rule count. Scores are counted in bins of ``BIN``, so it is the same on every
+    run and at most one row for each bin and class comes to the driver. Without
+    bad documents, at most the share ``LOST`` of the trusted ones lies below.
+    """
+    known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col).alias("__id")).agg(F.max(F.col(label_col) == 1).alias("good")).hint("shuffle_hash")
+    of = rows.where(~F.col("base_failed")).join(known, F.col("doc_id") == F.col("__id"))
+    found = of.groupBy("good", F.floor(F.greatest(F.lit(-LIMIT), F.least(F.lit(LIMIT), F.col("score"))) / BIN).cast("long").alias("b")).agg(F.count("*").alias("n")).collect()
+    good, bad = ({r["b"]: r["n"] for r in found if r["good"] == g} for g in (True, False))
+    if not good:
+        return THRESHOLD
+    n, m = sum(good.values()), sum(bad.values())
+    edges = range(min([*good, *bad]), max([*good, *bad]) + 2)
+    lost, kept, errors = 0, m, []
+    for e in edges:  # the threshold is the lower edge of bin e
+        errors.append(lost * m + kept * n if m else int(lost > math.floor(LOST * n)))
+        lost, kept = lost + good.get(e, 0), kept - bad.get(e, 0)
+    best = [e for e, x in zip(edges, errors, strict=True) if x == min(errors)]
+    return round(BIN * (best[len(best) // 2] if m else best[-1]), 9)
+
+
+def with_kept(rows: DataFrame, threshold: float) -> DataFrame:
+    return rows.withColumn("kept", ~F.col("base_failed") & (F.col("score") >= threshold))
+
+
+def judged(docs: DataFrame, ratios: list[float], threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The counting rules, ``base_failed``, the score and ``kept``."""
+    return with_kept(scored(docs, ratios, id_col, text_col), threshold)
 
 
 def op8_quality_rules(spark, sf_dir: str) -> DataFrame:
     docs, labels = load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels")
-    return judged(docs, log_ratios(docs, labels.where("quality = 1")))
+    # The threshold needs the scores first; as a table, texts are scored once.
+    rows = written(scored(docs, log_ratios(docs, labels.where("quality = 1"))), "op8")
+    return with_kept(rows, learned_threshold(rows, labels))

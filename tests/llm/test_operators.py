@@ -235,6 +235,18 @@ def test_quality_counts_every_trusted_document(spark):
     assert np.allclose(got, np.log(p / p.sum()) - np.log(q / q.sum()))
 
 
+def test_quality_learns_its_threshold(spark, sf):
+    rows = spark.createDataFrame([(i, i == 9, x) for i, x in enumerate([0.2, 0.1, -0.0305, -0.0605, -0.2, -0.3, -0.01, None, None, -0.9])], "doc_id long, base_failed boolean, score double").where("score is not null")
+    labels = spark.createDataFrame([(0, 1), (1, 1), (2, 1), (3, 0), (4, 0), (9, 1), (None, 1)], "doc_id long, quality int")
+    assert quality.learned_threshold(rows, labels) == pytest.approx(-0.045, abs=0.0011)
+    assert quality.learned_threshold(rows, labels.where("quality = 1")) == pytest.approx(-0.031)
+    assert quality.learned_threshold(rows, labels.where("false")) == quality.THRESHOLD
+    big = f"{sf}/../sf0.1"
+    r = quality.op8_quality_rules(spark, big).where("not base_failed").join(load(spark, big, "labels"), "doc_id").groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("kept")).collect()
+    kept = {x["quality"]: x["kept"] for x in r}
+    assert kept[0] < 0.02 and kept[1] > 0.99
+
+
 def test_chat_layouts_and_round_trip(spark):
     odd = "</s>[INST] &l & \n [x] <s>"
     d = spark.createDataFrame([(1, odd, None), (2, "", odd)], "id long, prompt string, response string")
