@@ -3,8 +3,8 @@
 Three base patterns find assignments, access keys and long hex runs. The method
 adds tokens that look random: two first-order character models, one of random
 strings and one of ordinary identifiers, are counted from labelled samples; a
-token's score is the log-likelihood ratio of its characters per character. All
-of it, training included, is DataFrame functions; the driver holds the two
+token's score is the log-likelihood ratio of its characters per character,
+whatever its length and characters. All of it, training included, is DataFrame functions; the driver holds the two
 models' counts, whose size is fixed by the alphabet.
 
 Positions are code points, end exclusive. A token that overlaps a base span
@@ -29,8 +29,8 @@ ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?
 ACCESS = r"AKIA[A-Z0-9]{16,}"
 HEX = r"[0-9a-f]{24,}"
 KINDS = ("assign", "access", "hex", "random")
-#: Tokens that the models look at: not inside a longer run, 16 to 256 characters; with a digit and a letter.
-TOKEN = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,256}(?![A-Za-z0-9+/_=-])"
+#: Tokens that the models look at: whole runs of 16 characters or more, however long.
+TOKEN = r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{16,}+"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 THRESHOLD = 0.6
 
@@ -42,9 +42,26 @@ NAME_PARTS = (
     "client request response handler manager service factory builder test data model train score label feature vector"
 ).split()
 
+# Common words, beginnings and endings of prose in four languages, of which ordinary long words are made.
+PROSE_PARTS = (
+    "the and that this with which from have were been their would there about other into only time some could these than over after also "
+    "tion ing ment ness able ible ful less ous ive ance ence ity ship ward wise inter trans under counter electro photo graph logy psych rhythm whole through "
+    "der die das und ein eine nicht sich auch nach wird bei noch wie aber zur schon wenn durch gegen zwischen heit keit ung lich schaft isch chen pf tz sch "
+    "schiff fahrt kraft werk recht stadt ver ent be ge zu von mit auf aus "
+    "les des une que pour dans qui par plus avec sur pas sont mais comme tout elle nous vous leur aux eux elles ou au ment eau oir ais ait ent ique tre "
+    "los las una por con para como pero sus este entre cuando muy sin sobre ser tiene hasta donde desde todo ado ido ando cion dad mente ente ia os as es"
+).split()
+#: What lines and fillings are made of: one character again and again, or two in turn.
+RULES = [*"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-", *(a + b for a in "+/_=-" for b in "+/_=-" if a != b)]
+
 
 def labelled_samples(spark: SparkSession, n: int = 4000, seed: int = 7) -> DataFrame:
-    """(text, random): n random strings (base64, hex, letters and digits) and n identifiers (snake, camel, kebab, with numbers)."""
+    """(text, random): random strings (base64, hex, letters and digits) and ordinary ones.
+
+    Ordinary are n identifiers (snake, camel, kebab, with numbers), 2 n long words
+    of prose and names without a number in lower, upper and title case, some long
+    numbers, and lines of one or two characters.
+    """
     r = spark.range(n).select(F.sha2(F.concat(F.lit(f"{seed}:"), F.col("id").cast("string")), 512).alias("h"), "id")
     b64 = F.base64(F.unhex("h"))
     size = (F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(33)) + 16).cast("int")
@@ -60,7 +77,24 @@ def labelled_samples(spark: SparkSession, n: int = 4000, seed: int = 7) -> DataF
         .when(kind == 2, F.concat_ws("-", *words, number))
         .otherwise(F.concat_ws("/", words[0], number, *words[1:]))
     )
-    return r.select(secret.alias("text"), F.lit(True).alias("random")).unionByName(spark.range(n).select(name.alias("text"), F.lit(False).alias("random")))
+    prose = F.array(*[F.lit(x) for x in (*PROSE_PARTS, *NAME_PARTS)])
+    pick = lambda k: F.element_at(prose, (F.pmod(F.xxhash64("id", F.lit(seed), F.lit(f"prose {k}")), F.lit(len(PROSE_PARTS) + len(NAME_PARTS))) + 1).cast("int"))
+    several = [pick(k) for k in range(5)]
+    style = F.col("id") % 8
+    word = (
+        F.when(style < 3, F.concat(*several))
+        .when(style == 3, F.initcap(F.concat(*several)))
+        .when(style == 4, F.upper(F.concat(*several)))
+        .when(style == 5, F.upper(F.concat_ws("_", *several[:4])))
+        .when(style == 6, F.concat_ws("-", *several[:4]))
+        .otherwise(F.concat(*[F.initcap(w) for w in several]))
+    )
+    digits = F.substr(F.conv(F.substr(F.sha2(F.concat(F.lit(f"{seed}:number:"), F.col("id").cast("string")), 256), F.lit(1), F.lit(15)), 16, 10), F.lit(2), F.lit(16))
+    rule = F.element_at(F.array(*[F.lit(x) for x in RULES]), (F.col("id") % len(RULES) + 1).cast("int"))
+    known = lambda df, text, random: df.select(text.alias("text"), F.lit(random).alias("random"))
+    out = known(r, secret, True).unionByName(known(r.where("id % 3 = 0"), F.upper(secret), True))
+    out = out.unionByName(known(spark.range(n), name, False)).unionByName(known(spark.range(2 * n), word, False)).unionByName(known(spark.range(n // 10), digits, False))
+    return out.unionByName(known(spark.range(len(RULES) * max(1, 3 * n // 1000)), F.repeat(rule, F.lit(48)), False))
 
 
 def _codes(text: Column) -> Column:
@@ -117,7 +151,7 @@ def scanned(docs: DataFrame, ratios: list[float], threshold: float = THRESHOLD,
     long_value = F.filter("__assign", lambda x: F.length(F.regexp_extract(x["match"], ASSIGN, 2)) >= 6)
     table = F.split(F.lit(",".join(repr(round(x, 6)) for x in ratios)), ",").cast("array<double>")
     score = lambda t: F.aggregate(_pairs(t), F.lit(0.0), lambda a, p: a + F.get(table, p)) / F.length(t)
-    random = F.filter("__token", lambda x: x["match"].rlike("[0-9]") & x["match"].rlike("[A-Za-z]") & (score(x["match"]) >= threshold))
+    random = F.filter("__token", lambda x: score(x["match"]) >= threshold)
     none = F.array().cast("array<struct<start:int,kind:int,end:int>>")
     d = d.select(
         "doc_id",

@@ -188,6 +188,17 @@ def test_secrets(spark, docs, none):
     assert not rows[0]["base"] and secrets.scanned(none, ratios).count() == 0
 
 
+def test_secrets_of_any_length_and_of_letters_alone(spark):
+    ratios = secrets.log_ratio_table(secrets.labelled_samples(spark))
+    b64 = base64.b64encode(b"".join(hashlib.sha256(bytes([i])).digest() for i in range(40))).decode().rstrip("=")
+    letters = "".join(c for c in b64 if c.isalpha())
+    found = [b64[:257], b64[:1200], "".join(hashlib.sha256(bytes([i])).hexdigest().upper() for i in range(6)), letters[:20], letters[20:52]]
+    ordinary = ["-" * 40, "=" * 300, "_" * 16, "-=" * 10, "a" * 30, "x" * 300, "thebleinghaeretion", "THEBLEINGHAERETION", "dieeinheitkeitpf", "Donaudampfschifffahrtsgesellschaft", "MAX_CONNECTION_TIMEOUT", "getCustomerOrderTotal", "4952935900253052"]
+    d = spark.createDataFrame([(i, f"see {t} here") for i, t in enumerate(found + ordinary)], "doc_id long, text string")
+    got = {r["doc_id"]: [(x["start"], x["end"]) for x in r["added"]] for r in secrets.scanned(d, ratios).collect()}
+    assert [got[i] for i in range(len(got))] == [[(4, 4 + len(t))] for t in found] + [[]] * len(ordinary)
+
+
 def test_toxicity_learns_from_document_labels(spark):
     rng = np.random.default_rng(2)
     vocabulary = [f"v{i}" for i in range(300)]
