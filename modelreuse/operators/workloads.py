@@ -52,7 +52,7 @@ def _timed(f):
     return out, time.monotonic() - t
 
 
-def whole_data(df: DataFrame, family: str, counts=(2, 5, 10), k: int = 10, eps: float = 0.1, seed: int = 0, compress_to: int | None = None) -> list[dict]:
+def whole_data(df: DataFrame, family: str, counts=(2, 5, 10), k: int = 10, eps: float = 0.1, seed: int = 0, compress_to: int | None = None, safety: float = 4.0) -> list[dict]:
     """Whole data split into parts with a stored model and coreset each: merging, coresets and the incremental learner against scratch."""
     exact, scratch_s = _timed(lambda: train_cells(df, family, None, **_k(family, k, seed))["all"])
     d = len(df.select("x").first()["x"])
@@ -62,7 +62,7 @@ def whole_data(df: DataFrame, family: str, counts=(2, 5, 10), k: int = 10, eps:
         stored = list(train_cells(p, family, F.col("part"), **_k(family, k, seed)).values())
         merged, s = _timed(lambda: merge(stored, k, seed))
         out.append({"way": "merge", "parts": count, "speedup": scratch_s / max(s, 1e-6), "difference": quality(df, exact, merged)})
-        m = coreset.coreset_size(family, k, d, eps)
+        m = coreset.coreset_size(family, k, d, eps, safety=safety)
         sets = [coreset.build_coreset(p.where(F.col("part") == i), family, m, k, seed).drop("part") for i in range(count)]
         pooled = coreset.pool(sets, family).toPandas()
         frame = df.sparkSession.createDataFrame(pooled)
@@ -101,24 +101,25 @@ def coverage_sweep(df: DataFrame, family: str, k: int = 10, steps=(0, 2, 4, 6, 8
     return out
 
 
-def epsilon_sweep(df: DataFrame, family: str, k: int = 10, eps=(0.05, 0.1, 0.2), seed: int = 0) -> list[dict]:
+def epsilon_sweep(df: DataFrame, family: str, k: int = 10, eps=(0.05, 0.1, 0.2), seed: int = 0, safety: float = 4.0) -> list[dict]:
     exact = train_cells(df, family, None, **_k(family, k, seed))["all"]
     d = len(df.select("x").first()["x"])
     out = []
     for e in eps:
-        m = coreset.coreset_size(family, k, d, e)
+        m = coreset.coreset_size(family, k, d, e, safety=safety)
         c = coreset.build_coreset(df, family, m, k, seed)
         out.append({"eps": e, "size": m, "rows": c.count(), "difference": quality(df, exact, coreset.fit_coreset(c, family, k, seed))})
     return out
 
 
-def olap_workload(df: DataFrame, family: str, dim: str, k: int = 10, count: int = 6, seed: int = 0) -> list[dict]:
-    """Subsets of one attribute's values, answered from a stored model for each value."""
+def olap_workload(df: DataFrame, family: str, dim: str, k: int = 10, count: int | None = None, seed: int = 0) -> list[dict]:
+    """Every subset (or ``count`` of them) of one attribute's values, answered from a stored model for each value."""
     e = ReuseEngine(df, family, k, seed=seed)
     e.materialize_cells([dim])
     queries = olap_queries([c[0] for c in e.grid.cells])
     out = []
-    for i in sorted(np.random.default_rng(seed).choice(len(queries), min(count, len(queries)), replace=False)):
+    picked = range(len(queries)) if count is None else sorted(np.random.default_rng(seed).choice(len(queries), min(count, len(queries)), replace=False))
+    for i in picked:
         values = set(queries[i])
         r = e.fit_cells(lambda c: c[dim] in values)
         rows = df.where(F.col(dim).isin(sorted(values)))

@@ -367,37 +367,59 @@ QUERIES["merge_kmeans_e2e"] = flagship
 WHOLE = "way string, parts long, speedup double, difference double"
 
 
+FOUR = ("kmeans", "gmm", "logreg", "svm")
+OLAP = {"region": "r_name", "segment": "c_mktsegment", "priority": "o_orderpriority", "type": "p_type", "year": "order_year", "returnflag": "l_returnflag", "linestatus": "l_linestatus"}
+
+
+def _fixture(spark, sf_dir, family):
+    return _lines(spark, sf_dir) if family in ("logreg", "svm") else blobs(spark, 20000, 6, 10) if family == "gmm" else embedding_mix(spark, sf_dir, 2.0)
+
+
 def _whole(family, k):
     def f(spark, sf_dir):
-        d = _lines(spark, sf_dir) if family in ("logreg", "svm") else blobs(spark, 20000, 6, 10) if family == "gmm" else embedding_mix(spark, sf_dir, 2.0)
-        out = workloads.whole_data(d, family, (2, 5), k)
+        out = workloads.whole_data(_fixture(spark, sf_dir, family), family, k=k)
         return spark.createDataFrame([tuple(r[c] for c in ("way", "parts", "speedup", "difference")) for r in out], WHOLE)
 
     f.__name__ = f"whole_data_{family}"
     return f
 
 
-for _f in ("kmeans", "gmm", "logreg", "svm"):
+for _f in FOUR:
     query()(_whole(_f, 10))
 
 
-@query()
-def coverage_logreg(spark, sf_dir):
-    out = workloads.coverage_sweep(_lines(spark, sf_dir), "logreg", steps=(0, 5, 8, 10))
-    return spark.createDataFrame([tuple(float(r[c]) for c in ("coverage", "speedup", "speedup_rows", "difference")) for r in out], "coverage double, speedup double, speedup_rows double, difference double")
+def _coverage(family):
+    def f(spark, sf_dir):
+        out = workloads.coverage_sweep(_fixture(spark, sf_dir, family), family)
+        return spark.createDataFrame([tuple(float(r[c]) for c in ("coverage", "speedup", "speedup_rows", "difference")) for r in out], "coverage double, speedup double, speedup_rows double, difference double")
 
+    f.__name__ = f"coverage_{family}"
+    return f
 
-@query()
-def epsilon_logreg(spark, sf_dir):
-    out = workloads.epsilon_sweep(_lines(spark, sf_dir), "logreg")
-    return spark.createDataFrame([(r["eps"], r["size"], r["rows"], float(r["difference"])) for r in out], "eps double, size long, rows long, difference double")
 
+def _epsilon(family):
+    def f(spark, sf_dir):
+        out = workloads.epsilon_sweep(_fixture(spark, sf_dir, family), family)
+        return spark.createDataFrame([(r["eps"], r["size"], r["rows"], float(r["difference"])) for r in out], "eps double, size long, rows long, difference double")
+
+    f.__name__ = f"epsilon_{family}"
+    return f
+
+
+def _olap(family, name):
+    def f(spark, sf_dir):
+        out = workloads.olap_workload(line_features(wide(spark, sf_dir)), family, OLAP[name])
+        return spark.createDataFrame([tuple(r[c] for c in ("query", "speedup", "difference", "warnings")) for r in out], "query string, speedup double, difference double, warnings string")
+
+    f.__name__ = f"olap_{family}_{name}"
+    return f
 
-@query()
-def olap_logreg_priority(spark, sf_dir):
-    d = line_features(wide(spark, sf_dir))
-    out = workloads.olap_workload(d, "logreg", "o_orderpriority", count=3)
-    return spark.createDataFrame([tuple(r[c] for c in ("query", "speedup", "difference", "warnings")) for r in out], "query string, speedup double, difference double, warnings string")
+
+for _f in FOUR:
+    query()(_coverage(_f))
+    query()(_epsilon(_f))
+    for _a in OLAP:
+        query()(_olap(_f, _a))
 
 
 @query()
@@ -472,13 +494,24 @@ def sliding_window_models(spark, sf_dir):
     return day_models(e, width="2 days", slide="1 day").agg(F.count("*").alias("windows"), F.sum("n").alias("events"))
 
 
-@query()
-def compression_logreg(spark, sf_dir):
-    out = workloads.compression_sweep(_lines(spark, sf_dir), "logreg", (2, 5), 1000)
-    return spark.createDataFrame([(r["parts"], r["mode"], r["rows"], float(r["difference"])) for r in out], "parts int, mode string, rows long, difference double")
+def _compression(family):
+    def f(spark, sf_dir):
+        out = workloads.compression_sweep(_fixture(spark, sf_dir, family), family)
+        return spark.createDataFrame([(r["parts"], r["mode"], r["rows"], float(r["difference"])) for r in out], "parts int, mode string, rows long, difference double")
 
+    f.__name__ = f"compression_{family}"
+    return f
 
-@query()
-def error_bars_logreg(spark, sf_dir):
-    out = workloads.error_bars(_lines(spark, sf_dir), "logreg")
-    return spark.createDataFrame([tuple(r[c] for c in ("way", "runs", "mean", "spread")) for r in out], "way string, runs int, mean double, spread double")
+
+def _error_bars(family):
+    def f(spark, sf_dir):
+        out = workloads.error_bars(_fixture(spark, sf_dir, family), family)
+        return spark.createDataFrame([tuple(r[c] for c in ("way", "runs", "mean", "spread")) for r in out], "way string, runs int, mean double, spread double")
+
+    f.__name__ = f"error_bars_{family}"
+    return f
+
+
+for _f in FOUR:
+    query()(_compression(_f))
+    query()(_error_bars(_f))

@@ -139,6 +139,27 @@ def test_compressing_keeps_size_and_weight(spark):
     assert abs(w / 20000 - 1) < 0.15
 
 
+def test_experiments_run_whole(spark, monkeypatch):
+    from modelreuse import queries as q
+    from modelreuse.operators import workloads
+
+    d = spark.createDataFrame([(i, [float(i % 5), float(i % 3)], float(i % 2), i % 4) for i in range(64)], "tid long, x array<double>, y double, v int")
+    assert len(workloads.olap_workload(d, "logreg", "v")) == 11
+    for family in ("kmeans", "gmm", "logreg", "svm"):
+        assert {f"{n}_{family}" for n in ("whole_data", "coverage", "epsilon", "compression", "error_bars")} <= set(q.QUERIES)
+        assert {f"olap_{family}_{a}" for a in q.OLAP} <= set(q.QUERIES)
+    asked = []
+    for name in ("whole_data", "coverage_sweep", "epsilon_sweep", "compression_sweep", "olap_workload"):
+        monkeypatch.setattr(workloads, name, lambda *a, **k: asked.append((a[1:], k)) or [])
+    monkeypatch.setattr(q, "_fixture", lambda *a: None)
+    monkeypatch.setattr(q, "wide", lambda *a: d)
+    monkeypatch.setattr(q, "line_features", lambda x: x)
+    for name in ("whole_data_kmeans", "coverage_svm", "epsilon_gmm", "compression_logreg", "olap_logreg_priority"):
+        q.QUERIES[name](spark, "")
+    # Nothing but the family, the attribute and K: the workloads' own defaults are the whole sweeps.
+    assert asked == [(("kmeans",), {"k": 10}), (("svm",), {}), (("gmm",), {}), (("logreg",), {}), (("logreg", "o_orderpriority"), {})]
+
+
 def test_cheapest_path_in_sql(spark):
     from modelreuse.plans.table_functions import register
 
