@@ -283,6 +283,77 @@ def sgd_pass(p: DataFrame, family: str, epochs: int = 1, rate: float = 0.5, reg:
     return {"all": Model(family, float(got["n"].max()), coef=got["v"].to_numpy(), exact=False)} if len(got) else {}
 
 
+def sequential_kmeans(p: DataFrame, k: int, seed: int = 0) -> dict[str, Model]:
+    """One ordered pass in every task from common seeds: a row moves its nearest centre by 1 / (rows so far); tasks' centres are averaged by those counts."""
+    start = seed_rows(p, seed).get("all")
+    if start is None:
+        return {}
+    seeds = plus_plus(*start, k, np.random.default_rng(seed))
+
+    def run(batches):
+        c, n = seeds.copy(), np.zeros(len(seeds))
+        for b in batches:
+            x = b.column(0).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1)
+            for z, w in zip(x, b.column(1).to_numpy(zero_copy_only=False), strict=True):
+                i = ((c - z) ** 2).sum(1).argmin()
+                n[i] += w
+                if n[i] > 0:
+                    c[i] += (z - c[i]) * (w / n[i])
+        v = np.concatenate([n, (c * n[:, None]).ravel()])
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(v)), pa.int32()), pa.array(v)], ["pos", "v"])
+
+    v = _summed(p.select("x", "w").mapInArrow(run, "pos int, v double"))
+    n, s = v[: len(seeds)], v[len(seeds) :].reshape(seeds.shape)
+    return {"all": Model("kmeans", float(n.sum()), centres=np.where(n[:, None] > 0, s / np.maximum(n, 1e-300)[:, None], seeds), counts=n, exact=False)}
+
+
+def _summed(df: DataFrame) -> np.ndarray:
+    """The tasks' vectors added up by position."""
+    got = df.groupBy("pos").agg(F.sum("v").alias("v")).orderBy("pos").toPandas()
+    return got["v"].to_numpy()
+
+
+def stepwise_em(p: DataFrame, k: int, seed: int = 0, rows: int = 64, power: float = 0.7, reg: float = 1e-6) -> dict[str, Model]:
+    """One ordered pass in every task from a common start: after ``rows`` rows the mean statistics move to theirs by (t + 2)^-power.
+
+    Tasks' statistics are averaged by their rows.
+    """
+    start = seed_rows(p, seed).get("all")
+    if start is None:
+        return {}
+    x, w = start
+    c, n, sse = weighted_kmeans(x, w, k, seed, 3)
+    k, d = c.shape
+    first = Model("gmm", 0, centres=c, weights=np.maximum(n, 1e-9) / n.sum(), covariances=np.stack([np.eye(d) * max(sse / (w.sum() * d), 1e-6)] * k))
+
+    def run(batches):
+        m, t, seen = first, 0, 0.0
+        second = first.covariances + first.centres[:, :, None] * first.centres[:, None, :]
+        s = np.concatenate([m.weights, (m.weights[:, None] * m.centres).ravel(), (m.weights[:, None, None] * second).ravel(), [0.0]])
+        held_x, held_w = np.zeros((0, d)), np.zeros(0)
+
+        def step(x, w):
+            nonlocal m, t, seen, s
+            share = (t + 2) ** -power * len(x) / rows
+            s = (1 - share) * s + share * _gmm_sums(m, x, None, w) / w.sum()
+            m, t, seen = gmm_update(s, k, d, reg)[0], t + 1, seen + w.sum()
+
+        for b in batches:
+            held_x = np.concatenate([held_x, b.column(0).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1)])
+            held_w = np.concatenate([held_w, b.column(1).to_numpy(zero_copy_only=False)])
+            whole = len(held_x) // rows * rows
+            for i in range(0, whole, rows):
+                step(held_x[i : i + rows], held_w[i : i + rows])
+            held_x, held_w = held_x[whole:], held_w[whole:]
+        if len(held_x):
+            step(held_x, held_w)
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(s)), pa.int32()), pa.array(s * seen)], ["pos", "v"])
+
+    m, _ = gmm_update(_summed(p.select("x", "w").mapInArrow(run, "pos int, v double")), k, d, reg)
+    m.exact = False
+    return {"all": m}
+
+
 def train_cells(df: DataFrame, family: str, cell=None, k: int = 10, seed: int = 0, weight: str | None = None, **options) -> dict[str, Model]:
     """One exact model for each cell of ``cell`` (a column; none: one model, 'all')."""
     p = prepared(df, cell, weight)
@@ -294,10 +365,10 @@ def train_cells(df: DataFrame, family: str, cell=None, k: int = 10, seed: int =
 
 
 def incremental(df: DataFrame, family: str, k: int = 10, seed: int = 0) -> Model | None:
-    """The one-pass baseline: SGD for linear families, one mini-batch pass for clusterings."""
+    """The one-pass baseline: SGD for linear families, sequential K-Means, stepwise EM."""
     p = prepared(df)
     if family == "kmeans":
-        return kmeans_cells(p, k, seed, iters=1).get("all")
+        return sequential_kmeans(p, k, seed).get("all")
     if family == "gmm":
-        return gmm_cells(p, k, seed, iters=1).get("all")
+        return stepwise_em(p, k, seed).get("all")
     return sgd_pass(p, family).get("all")

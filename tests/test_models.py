@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from modelreuse.operators import coreset, measure
+from modelreuse.operators import coreset, learn, measure
 from modelreuse.operators.assemble import average_parameters, bhattacharyya, fuse, merge, merge_gmm, merge_kmeans, merge_warnings
 from modelreuse.operators.learn import Model, prepared, reduce_cells, train_cells, weighted_kmeans
 from modelreuse.operators.workloads import olap_queries, parts
@@ -160,6 +160,19 @@ def test_experiments_run_whole(spark, monkeypatch):
     assert asked == [(("kmeans",), {"k": 10}), (("svm",), {}), (("gmm",), {}), (("logreg",), {}), (("logreg", "o_orderpriority"), {})]
 
 
+def test_incremental_clusterings_are_sequential(spark):
+    d = spark.createDataFrame([(i, [float(v)]) for i, v in enumerate([0, 10, 1, 9, 2, 11, 0, 10])], "tid long, x array<double>").coalesce(1).sortWithinPartitions("tid")
+    m = learn.incremental(d, "kmeans", 2)
+    assert not m.exact and sorted(m.centres[:, 0]) == pytest.approx([0.75, 10.0]) and sorted(m.counts) == [4, 4]
+    b = blobs(spark, 4000, 3, 3).repartition(3)
+    g, start = learn.incremental(b, "gmm", 3), train_cells(b, "gmm", k=3)["all"]
+    assert not g.exact and g.n == pytest.approx(4000) and g.weights.sum() == pytest.approx(1)
+    assert measure.loglik_ratio(b, start, g) > 0.95
+    s = learn.incremental(b, "kmeans", 3)
+    assert s.counts.sum() == 4000 and not s.exact
+    assert learn.incremental(d.where("tid < 0"), "kmeans", 2) is None and learn.incremental(d.where("tid < 0"), "gmm", 2) is None
+
+
 def test_cheapest_path_in_sql(spark):
     from modelreuse.plans.table_functions import register
 
