@@ -16,6 +16,9 @@ from pyspark.sql.window import Window
 from ..functions.vectors import dot, literal, nearest, squared_distance, unit_hash
 from . import learn
 
+#: Buckets of ids that the driver deals multinomial draws to.
+DRAW_BUCKETS = 4096
+
 
 def coreset_size(family: str, k: int, d: int, eps: float, delta: float = 0.05, safety: float = 1.0, include_delta: bool = True) -> int:
     """Points for an eps-coreset with probability 1 - delta; it doesn't depend on the number of rows."""
@@ -101,11 +104,23 @@ def draw(scored: DataFrame, m: int, seed: int = 0, how: str = "poisson") -> Data
         b = b.withColumn("__to", to).withColumn("__hits", F.floor(F.col("__to") * m + 0.5) - F.floor((F.col("__to") - F.col("p")) * m + 0.5))
         return b.where("__hits > 0").withColumn("w", F.col("w_in") * F.col("__hits") / (m * F.col("p"))).drop("__b", "__s", "__base", "__k", "__to", "__hits")
     if how == "multinomial":
-        # m independent draws with replacement are Poisson counts of mean m p, given their total.
-        u = unit_hash(F.col("tid"), seed)
-        lam = m * F.col("p")
-        hits = F.aggregate(F.sequence(F.lit(1), F.lit(24)), F.struct(F.exp(-lam).alias("t"), F.exp(-lam).alias("c"), F.lit(0).alias("h")), lambda a, i: F.struct((a["t"] * lam / i).alias("t"), (a["c"] + a["t"] * lam / i).alias("c"), (a["h"] + (u > a["c"]).cast("int")).alias("h")))["h"]
-        return scored.withColumn("__hits", hits).where("__hits > 0").withColumn("w", F.col("w_in") * F.col("__hits") / (m * F.col("p"))).drop("__hits")
+        # The driver deals the m draws to buckets of ids by their masses; a draw is a place in its bucket's cumulative
+        # probability and hits the row there, so a row's hits have no bound and all hits add up to m.
+        b = scored.where("p > 0").withColumn("__b", F.pmod(F.xxhash64("tid", F.lit(seed)), F.lit(DRAW_BUCKETS)))
+        mass = sorted((r["__b"], r["s"]) for r in b.groupBy("__b").agg(F.sum("p").alias("s")).collect())
+        total = math.fsum(s for _, s in mass)
+        rng = np.random.default_rng(seed)
+        counts = rng.multinomial(m, [s / total for _, s in mass]) if mass else []
+        places = [(k, np.sort(rng.random(c) * s).tolist()) for (k, s), c in zip(mass, counts, strict=True) if c]
+        at = scored.sparkSession.createDataFrame(places, "__k long, __u array<double>")
+        b = b.join(F.broadcast(at), F.col("__b") == F.col("__k"))  # m places
+        order = Window.partitionBy("__b").orderBy("tid", "p")
+        b = b.withColumn("__to", F.sum("p").over(order.rowsBetween(Window.unboundedPreceding, 0)))
+        b = b.withColumn("__from", F.coalesce(F.lag("__to").over(order), F.lit(0.0))).withColumn("__last", F.lead("__to").over(order).isNull())
+        # Rounding can leave the last places above the sum: they hit the last row.
+        below = lambda edge: F.size(F.filter("__u", lambda u: u < edge))
+        b = b.withColumn("__hits", F.when(F.col("__last"), F.size("__u")).otherwise(below(F.col("__to"))) - below(F.col("__from")))
+        return b.where("__hits > 0").withColumn("w", F.col("w_in") * F.col("__hits") / (m * F.col("p"))).drop("__b", "__k", "__u", "__to", "__from", "__last", "__hits")
     raise ValueError(how)
 
 

@@ -173,6 +173,17 @@ def test_incremental_clusterings_are_sequential(spark):
     assert learn.incremental(d.where("tid < 0"), "kmeans", 2) is None and learn.incremental(d.where("tid < 0"), "gmm", 2) is None
 
 
+def test_multinomial_draws_have_no_bound_and_add_up(spark):
+    # One row has half of the probability.
+    d = spark.range(2001).select(F.col("id").alias("tid"), F.lit(1.0).alias("w_in"), F.when(F.col("id") == 7, 0.5).otherwise(0.5 / 2000).alias("p"))
+    for m in (1000, 5000):
+        hits = {r["tid"]: r["w"] * r["p"] * m for r in coreset.draw(d, m, 3, "multinomial").collect()}
+        assert sum(hits.values()) == pytest.approx(m) and all(abs(h - round(h)) < 1e-6 for h in hits.values())
+        assert abs(hits[7] - m / 2) < 4 * (m / 4) ** 0.5
+    again = coreset.draw(d.repartition(5), 1000, 3, "multinomial").select("tid", "w").collect()
+    assert sorted(again) == sorted(coreset.draw(d, 1000, 3, "multinomial").select("tid", "w").collect())
+
+
 def test_cheapest_path_in_sql(spark):
     from modelreuse.plans.table_functions import register
 
