@@ -1,4 +1,4 @@
-"""Streams: closed day windows become stored models; an incremental learner; a rolling coreset."""
+"""Streams: closed windows and sessions become stored models; an incremental Gaussian."""
 
 from __future__ import annotations
 
