@@ -11,7 +11,8 @@ clean rows in the order of a hash); every document is scored whole.
 
 Defined cases: null and empty texts have one empty sentence; words longer than
 any buffer are hashed whole; repeated rows are scored alike; without any
-labelled toxic row the model scores by the bias alone; an empty table gives an
+toxic row in the sample every score is 0; a labelled text that doesn't fit in
+what is left of the sample's bytes is passed over; an empty table gives an
 empty table.
 """
 
@@ -62,6 +63,8 @@ class ToxicityModel:
     bias: float
 
     def sentence_scores(self, feature: np.ndarray, sentence: np.ndarray, n: int) -> np.ndarray:
+        if self.bias == -np.inf:
+            return np.zeros(n)
         z = np.full(n, self.bias)
         if len(self.keys):
             at = np.minimum(np.searchsorted(self.keys, feature), len(self.keys) - 1)
@@ -77,6 +80,10 @@ class ToxicityModel:
         return -np.expm1(calm), p, rows, spans
 
 
+#: The model of a sample without toxic rows: every score is 0.
+NEVER = ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), float("-inf"))
+
+
 def fit(texts: pa.Array, labels: np.ndarray, steps: int = 500, rate: float = 0.15, decay: float = 1e-4, evidence: float = 20.0, heavier: float = 1.0) -> ToxicityModel:
     """Full-batch Adam on the noisy-or log-likelihood.
 
@@ -84,6 +91,8 @@ def fit(texts: pa.Array, labels: np.ndarray, steps: int = 500, rate: float = 0.1
     likelihood-ratio statistic below ``evidence`` have no weight: with far more
     words than labels, they would only memorise the sample.
     """
+    if not np.any(labels):
+        return NEVER
     raw, offsets = K.buffers(texts)
     parts, n = [], 0
     for at, _, r, o in K.pieces(raw, offsets):
@@ -160,9 +169,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         y, texts, size = [], [], 0
         for batch in batches:
             for label, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                size += len(text.as_buffer()) if text.is_valid else 0
-                if size > max_bytes:
-                    break
+                more = len(text.as_buffer()) if text.is_valid else 0
+                if size + more > max_bytes:
+                    continue  # later rows may still fit
+                size += more
                 y.append(label)
                 texts.append(text.as_py())
         m = fit(pa.array(texts, pa.string()), np.array(y, float))
@@ -172,7 +182,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     got = sample.mapInArrow(K.trimmed(run), "key long, weight double, bias boolean").toArrow()
     bias = got["bias"].to_numpy()
     if not bias.any():
-        return ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -6.0)
+        return NEVER
     return ToxicityModel(got["key"].to_numpy()[~bias].view(np.uint64), got["weight"].to_numpy()[~bias], float(got["weight"].to_numpy()[bias][0]))
 
 

@@ -220,6 +220,22 @@ def test_toxicity_learns_from_document_labels(spark):
     assert toxicity.clean_documents(d, m).count() < 330 and toxicity.scored(d.where("false"), m).count() == 0
 
 
+def test_toxicity_passes_over_texts_that_do_not_fit(spark):
+    y = [int(i % 4 == 0) for i in range(400)]
+    rows = [(i, f"plain words here {i % 7}. " + ("vile" if v else "fine") + " end.") for i, v in enumerate(y)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    # The first row of the sample's order is larger than all the bytes.
+    first = min((i for i in range(400) if zlib.crc32(str(i).encode()) % 5), key={r["doc_id"]: r["h"] for r in d.select("doc_id", F.xxhash64("doc_id").alias("h")).collect()}.get)
+    big = d.withColumn("text", F.when(F.col("doc_id") == first, F.repeat(F.lit("many words "), 9000)).otherwise(F.col("text")))
+    labels = spark.createDataFrame(list(enumerate(y)), "doc_id long, toxic int")
+    m = toxicity.train(big, labels, max_bytes=50_000)
+    got = {r["doc_id"]: r["score"] for r in toxicity.scored(d, m).collect()}
+    assert sum((got[i] >= 0.5) == y[i] for i in range(400)) > 390
+    calm = toxicity.train(d, labels.where("toxic = 0"))
+    long = spark.createDataFrame([(1, "a word. " * 2000)], "doc_id long, text string")
+    assert toxicity.scored(long, calm).first()["score"] == 0 and toxicity.clean_documents(long, calm).count() == 1
+
+
 def test_quality(docs, none):
     rows = {r["doc_id"]: r for r in quality.judged(docs, [0.0] * quality.BUCKETS).where("doc_id is not null").collect()}
     for i, t in enumerate(TEXTS):
