@@ -8,14 +8,15 @@ decoded. Each record is a gzip member of its own whose extra field holds its
 length, so skipping is a seek; members without it (other writers) are inflated
 to find their end. Plain, uncompressed archives are read too.
 
-Writing: each task writes one archive under a temporary name; the commit renames
-those of the attempts that won, and an abort deletes the rest, so lost executors
-and retried tasks leave no trace.
+Writing: each task writes archives of about ``rollBytes`` under a folder of the
+job; the commit moves those of the attempts that won and deletes the folder, and
+an abort deletes it whole, so lost executors and retried tasks leave no trace.
 
 Defined cases: a null payload is empty; a payload below ``least_bytes`` is never
 a revisit; of equal payloads the smallest page_id is the response (repeated rows
-of one page_id: one row is, chosen by its url); null ids are largest and written
-as an empty id; an empty table makes no archive and reads as no rows.
+of one page_id: one row is, the first by url and place in the table); null ids
+are largest and written as an empty id; an empty table makes no archive and
+reads as no rows; an archive that is cut short or corrupt is an error.
 """
 
 from __future__ import annotations
@@ -104,6 +105,10 @@ def _payload(block: bytes) -> bytes:
     return block[at + 4 :] if block.startswith(b"HTTP/") and at >= 0 else block
 
 
+def _cut(at: int) -> ValueError:
+    return ValueError(f"the record at byte {at} is cut short or corrupt")
+
+
 def records(file, wanted, with_payload: bool):
     """(headers, payload or None) of the records whose headers are ``wanted``."""
     at, size = 0, file.size()
@@ -115,11 +120,13 @@ def records(file, wanted, with_payload: bool):
             while found is None:
                 more = file.read(HEAD)
                 if not more:
-                    return
+                    raise _cut(at)
                 whole += more
                 found = parse_head(whole)
             head, n = found
             length = int(head.get("content-length", 0))
+            if at + n + length > size:
+                raise _cut(at)
             if wanted(head):
                 payload = None
                 if with_payload:
@@ -129,19 +136,21 @@ def records(file, wanted, with_payload: bool):
             at += n + length + 4
             continue
         length = None
-        if first[3] & 4 and first[12:14] == b"sl":
+        if len(first) >= 20 and first[3] & 4 and first[12:14] == b"sl":
             length = struct.unpack("<I", first[16:20])[0]
+            if at + length > size:
+                raise _cut(at)
         inflate = zlib.decompressobj(31)
         text = inflate.decompress(first, 2 * HEAD)
         found = parse_head(text)
         while found is None and not inflate.eof:
             data = inflate.unconsumed_tail or file.read(HEAD)
             if not data:
-                return
+                raise _cut(at)
             text += inflate.decompress(data, 2 * HEAD)
             found = parse_head(text)
         if found is None:
-            return
+            raise _cut(at)
         head, n = found
         keep = wanted(head)
         if length is None or (keep and with_payload):
@@ -149,7 +158,7 @@ def records(file, wanted, with_payload: bool):
             while not inflate.eof:
                 data = inflate.unconsumed_tail or file.read(max(HEAD, (length or HEAD)))
                 if not data:
-                    break
+                    raise _cut(at)
                 parts.append(inflate.decompress(data))
             if length is None:
                 length = file.tell() - at - len(inflate.unused_data)
@@ -219,42 +228,53 @@ def _id(text: str | None) -> str | None:
 
 @dataclass
 class _Written(WriterCommitMessage):
-    temporary: str
-    final: str
-    rows: int
+    names: list[str]
 
 
 class WarcWriter(DataSourceArrowWriter):
+    """Options: ``path``; ``rollBytes``, the size at which a task begins another archive."""
+
     def __init__(self, options):
         self.path = options["path"]
+        self.roll = int(options.get("rollbytes", options.get("rollBytes", 256 << 20)))
+        self.job = f"_temporary-{uuid.uuid4().hex}"
 
     def write(self, iterator):
         from pyspark import TaskContext
 
         found, root = _filesystem(self.path)
-        found.create_dir(root, recursive=True)
-        name = f"part-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.warc.gz"
-        temporary, rows = f"{root}/_{name}.tmp", 0
-        with found.open_output_stream(temporary, compression=None) as out:
+        found.create_dir(f"{root}/{self.job}", recursive=True)
+        names, out = [], None
+        try:
             for batch in iterator:
                 for row in batch.to_pylist():
-                    out.write(member(record_bytes(row)))
-                    rows += 1
-        return _Written(temporary, f"{root}/{name}", rows)
+                    if out is None:
+                        names.append(f"part-{TaskContext.get().partitionId():06d}-{len(names):04d}-{uuid.uuid4().hex}.warc.gz")
+                        out, size = found.open_output_stream(f"{root}/{self.job}/{names[-1]}.tmp", compression=None), 0
+                    data = member(record_bytes(row))
+                    out.write(data)
+                    size += len(data)
+                    if size >= self.roll:
+                        out.close()
+                        out = None
+        finally:
+            if out is not None:
+                out.close()
+        return _Written(names)
 
     def commit(self, messages):
-        found, _ = _filesystem(self.path)
+        found, root = _filesystem(self.path)
         for m in messages:
-            if m is not None and m.rows:
-                found.move(m.temporary, m.final)
-            elif m is not None:
-                found.delete_file(m.temporary)
+            for name in m.names if m is not None else ():
+                found.move(f"{root}/{self.job}/{name}.tmp", f"{root}/{name}")
+        self._clear(found, root)
 
     def abort(self, messages):
-        found, _ = _filesystem(self.path)
-        for m in messages:
-            if m is not None:
-                found.delete_file(m.temporary)
+        self._clear(*_filesystem(self.path))
+
+    def _clear(self, found, root):
+        if found.get_file_info(f"{root}/{self.job}").type == pafs.FileType.Directory:
+            found.delete_dir(f"{root}/{self.job}")
 
 
 class WarcSource(DataSource):
@@ -284,14 +304,15 @@ def page_records(pages: DataFrame, least_bytes: int = 0, id_col: str = "page_id"
     payload is computed once by Spark and again as SHA-1 when it is written.
     """
     html = F.coalesce(F.col(html_col), F.lit(""))
-    p = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), F.encode(html, "UTF-8").alias("payload"))
+    # The row's place tells repeats of one row apart.
+    p = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), F.encode(html, "UTF-8").alias("payload"), F.monotonically_increasing_id().alias("place"))
     p = p.withColumn("n", F.octet_length("payload").cast("long")).withColumn("d", F.sha1("payload"))
-    first = p.select("d", "n", "id", "url").where(F.col("n") >= least_bytes).groupBy("d").agg(F.min(F.struct(F.col("id").isNull().alias("unknown"), "id", "url")).alias("first"), F.count("*").alias("rows"), F.first("n").alias("__n"))
+    first = p.select("d", "n", "id", "url", "place").where(F.col("n") >= least_bytes).groupBy("d").agg(F.min(F.struct(F.col("id").isNull().alias("unknown"), "id", "url", "place")).alias("first"), F.count("*").alias("rows"), F.first("n").alias("__n"))
     first = first.where("rows > 1").withColumnsRenamed({"d": "__d"})
     # The key has the length too, so both sides are dealt anew and a hot payload can be split.
     p = with_base32(p, "d", "b32")
     j = p.join(first, (p["d"] == first["__d"]) & (p["n"] == first["__n"]), "left")
-    again = F.col("first").isNotNull() & ~(F.col("id").eqNullSafe(F.col("first.id")) & F.col("url").eqNullSafe(F.col("first.url")))
+    again = F.col("first").isNotNull() & (F.col("place") != F.col("first.place"))
     return j.select(
         F.col("id").cast("string").alias("record_id"),
         F.when(again, "revisit").otherwise("response").alias("warc_type"),
@@ -324,6 +345,18 @@ def read_archives(spark: SparkSession, path: str, payload: bool = True) -> DataF
     return spark.read.format("warc").option("path", path).option("payload", str(payload).lower()).load()
 
 
+OP10_SQL = """
+WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
+d AS (SELECT page_id, strlen(h)::BIGINT AS n, sha1(h) AS x, min(page_id) OVER (PARTITION BY h) AS first FROM p)
+SELECT page_id, n AS payload_bytes,
+       list_aggregate(list_transform(range(8), lambda i: list_aggregate(list_transform(range(4), lambda j:
+         substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', ((('0x' || substr(x, 5 * i::INT + 1, 5))::BIGINT >> (15 - 5 * j::INT)) & 31)::INT + 1, 1)), 'string_agg', '')), 'string_agg', '') AS payload_digest,
+       CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id <> first THEN first END AS refers_to
+FROM d
+"""
+
+
 def op10_warc(spark, sf_dir: str) -> DataFrame:
     path = scratch_path(spark, "warc")
     write_archives(page_records(load(spark, sf_dir, "pages")), path)
