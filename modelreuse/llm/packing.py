@@ -1,8 +1,9 @@
 """Packing into length buckets that minimise padding, then token-budget batches.
 
-The global histogram of lengths is small: lengths up to 2^``EXACT`` are exact,
-longer ones are rounded up to ``EXACT`` - 1 significant bits (less than one part
-in 8,000 of padding), so it has a fixed bound whatever the corpus. Dynamic programming
+The global histogram has one row for each distinct length, exact at any length.
+Its size is bounded by the corpus' words, not its documents: d distinct lengths
+need d (d - 1) / 2 words, so 100 TB of text have at most some six million, which
+the driver holds as two arrays of numbers. Dynamic programming
 over it chooses the boundaries of ``buckets`` buckets for which the padding to
 the bucket's longest text is least. Inside a bucket, a batch takes as many
 documents as fit the token budget at the padded length; one that is longer than
@@ -22,17 +23,9 @@ from pyspark.sql import functions as F
 
 from .common import load, ranked, word_count, written
 
-EXACT = 14
 ORDER_BUCKETS = 1024
 
 
-def rounded(length):
-    """The histogram's length: exact, or rounded up to EXACT - 1 bits after the leading one."""
-    over = F.greatest(F.lit(0), F.floor(F.log2(F.greatest(length, F.lit(1)).cast("double"))) - (EXACT - 1))
-    step = F.pow(F.lit(2.0), over).cast("long")
-    return F.when(length < (1 << EXACT), length).otherwise(F.ceil(length / step) * step).cast("long")
-
-
 def optimal_boundaries(lengths, counts, buckets: int) -> list[int]:
     """The upper lengths of at most ``buckets`` buckets with the least total padding.
 
@@ -75,9 +68,9 @@ def optimal_boundaries(lengths, counts, buckets: int) -> list[int]:
 
 
 def length_boundaries(lengths: DataFrame, buckets: int) -> list[int]:
-    """``lengths(n_tokens)``: its histogram has at most 2^EXACT plus 2^(EXACT-1) rows for each power of two above."""
-    found = lengths.groupBy(rounded(F.col("n_tokens")).alias("x")).count().toPandas()
-    return optimal_boundaries(found["x"].to_numpy(), found["count"].to_numpy(), buckets)
+    """From ``lengths(n_tokens)``: one row for each distinct length comes to the driver."""
+    found = lengths.groupBy("n_tokens").agg(F.count("*").alias("n")).toArrow()
+    return optimal_boundaries(found["n_tokens"].to_numpy(), found["n"].to_numpy(), buckets)
 
 
 def packed(docs: DataFrame, buckets: int = 16, budget: int = 16384, id_col: str = "doc_id", text_col: str = "text", tokens=word_count) -> DataFrame:
@@ -88,7 +81,7 @@ def packed(docs: DataFrame, buckets: int = 16, budget: int = 16384, id_col: str
     sized = written(docs.select(F.col(id_col).alias("doc_id"), tokens(F.col(text_col)).cast("long").alias("n_tokens"), F.xxhash64(text_col).alias("__text")), "lengths")
     upper = length_boundaries(sized, buckets)
     bounds = F.array(*[F.lit(u).cast("long") for u in upper]) if upper else F.array().cast("array<long>")
-    b = F.size(F.filter(bounds, lambda u: u < rounded(F.col("n_tokens"))))
+    b = F.size(F.filter(bounds, lambda u: u < F.col("n_tokens")))
     sized = sized.withColumn("bucket", b).withColumn("padded", F.element_at(bounds, F.col("bucket") + 1)).withColumn("__b", F.pmod(F.xxhash64("doc_id", "__text"), F.lit(ORDER_BUCKETS)))
     at = ranked(sized, ["bucket"], "__b", ["doc_id", "__text"], "__rank")
     room = F.greatest(F.lit(1).cast("long"), F.floor(F.lit(budget) / F.greatest(F.col("padded"), F.lit(1))).cast("long"))
