@@ -16,13 +16,14 @@ empty table gives an empty table.
 from __future__ import annotations
 
 import hashlib
+import re
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import load
+from .common import fresh, load
 
 OPEN, CLOSE = "<s>[INST] ", "</s>"
 #: Escapes, in order; each character is replaced by & and a letter, & itself first.
@@ -84,20 +85,26 @@ def canonical_json(df: DataFrame, json_col: str, keep: list[str], mappings=MAPPI
     """The same row by row, for JSON records of mixed layouts: the fingerprint hashes each record's own field paths.
 
     A record's shape is that of its parsed value; a null field of a known layout
-    counts as text.
+    counts as text, and an empty array is one of any elements. Records are read
+    once, with the fields of all layouts, and the fingerprint picks the mapping.
     """
-    shape = F.regexp_replace(F.regexp_replace(F.schema_of_variant(F.try_parse_json(json_col)), "VOID|STRING", "STRING"), r"\s+", "")
-    seen = df.withColumn("__shape", F.sha2(shape, 256))
-    out = None
+    fields: dict[str, T.StructField] = {}
     for m in mappings:
-        fields = T.StructType.fromDDL(m.layout)
-        own = F.sha2(F.lit(_variant_shape(fields)), 256)
-        parsed = seen.where(F.col("__shape") == own).select(*keep, F.from_json(json_col, fields).alias("__r")).select(*keep, "__r.*")
-        part = parsed.select(*keep, F.lit(m.fingerprint).alias("layout"), F.expr(m.turns).cast(TURNS).alias("turns"))
-        out = part if out is None else out.unionByName(part)
-    known = [F.sha2(F.lit(_variant_shape(T.StructType.fromDDL(m.layout))), 256) for m in mappings]
-    rest = seen.where(F.col("__shape").isNull() | ~F.col("__shape").isin(*known)).select(*keep, F.substring("__shape", 1, 16).alias("layout"), F.array().cast(TURNS).alias("turns"))
-    return out.unionByName(rest)
+        for f in T.StructType.fromDDL(m.layout).fields:
+            if fields.setdefault(f.name, f).dataType != f.dataType:
+                raise ValueError(f"two layouts have a field {f.name} of different kinds")
+    shape = F.replace(F.schema_of_variant(F.try_parse_json(json_col)), F.lit("ARRAY<VOID>"), F.lit("ARRAY<>"))
+    shape = F.regexp_replace(F.regexp_replace(shape, "VOID|STRING", "STRING"), r"\s+", "")
+    mine = fresh(fields, *[f"__{i}" for i in range(len(keep))])
+    (own,) = fresh([*fields, *mine], "__shape")
+    d = df.select(*[F.col(c).alias(n) for c, n in zip(keep, mine, strict=True)], F.sha2(shape, 256).alias(own), F.from_json(json_col, T.StructType(list(fields.values()))).alias("r")).select(*mine, own, "r.*")
+    layout, turns = F.substring(own, 1, 16), F.array().cast(TURNS)
+    for m in mappings:
+        whole = _variant_shape(T.StructType.fromDDL(m.layout))
+        known = F.col(own).isin(*{hashlib.sha256(x.encode()).hexdigest() for x in (whole, re.sub("ARRAY<.*>(?=[,>])", "ARRAY<>", whole))})
+        layout = F.when(known, m.fingerprint).otherwise(layout)
+        turns = F.when(known, F.expr(m.turns).cast(TURNS)).otherwise(turns)
+    return d.select(*[F.col(n).alias(c) for c, n in zip(keep, mine, strict=True)], layout.alias("layout"), turns.alias("turns"))
 
 
 def _variant_shape(kind: T.DataType) -> str:

@@ -1,11 +1,14 @@
 """What the operators share: inputs, scratch tables, hashing and ranks.
 
 Scratch tables go to the folder named by ``spark.checkpoint.dir``, which a
-cluster shares. Only where that is unset (tests) a temporary folder is used.
+cluster shares; where that is unset, to the warehouse, or in local mode (tests)
+to a temporary folder that goes when Python ends.
 """
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -15,6 +18,8 @@ from pyspark.sql.window import Window
 
 #: A word, by the rule that every operator here shares.
 WORD = r"[^\x20\x09-\x0D]+"
+#: Runtime setting under which a command removes its own shuffle files at its end.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _own_dir: list[str] = []
 
 
@@ -26,20 +31,42 @@ def scratch_dir(spark: SparkSession) -> str:
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/scratch"
     if not _own_dir:
-        _own_dir.append("file://" + tempfile.mkdtemp(prefix="modelreuse-"))
+        folder = tempfile.mkdtemp(prefix="modelreuse-")
+        atexit.register(shutil.rmtree, folder, True)
+        _own_dir.append("file://" + folder)
     return _own_dir[0]
 
 
+def fresh(columns, *names: str) -> list[str]:
+    """The names, with as many underscores before them as keep them apart from ``columns``."""
+    taken, out = {c.lower() for c in columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n = "_" + n
+        out.append(n)
+    return out
+
+
 def scratch_path(spark: SparkSession, tag: str) -> str:
     return f"{scratch_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
 
 
 def written(df: DataFrame, tag: str) -> DataFrame:
-    """``df`` as a Parquet table in the shared folder: cuts lineage, survives lost executors."""
+    """``df`` as a Parquet table in the shared folder: cuts lineage, survives lost executors.
+
+    The shuffle files behind it go with the write's end; nothing reads them again.
+    """
     spark = df.sparkSession
     path = scratch_path(spark, tag)
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path
     return out
