@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dropped, load, written
+from .common import dropped, fresh, load, written
 
 
 def _pattern(smallest: int, largest: int) -> str:
@@ -52,7 +52,11 @@ def chunk_recipes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256, row."""
-    recipes = chunk_recipes(docs, id_col, text_col, **options)
+    return grouped(chunk_recipes(docs, id_col, text_col, **options))
+
+
+def grouped(recipes: DataFrame) -> DataFrame:
+    """The same from the table of recipes: equal lists are one group."""
     groups = (
         recipes.groupBy("recipe")
         .agg(F.max(F.struct("doc_id", (-F.col("row")).alias("neg"))).alias("last"), F.count("*").alias("group_size"))
@@ -79,17 +83,20 @@ def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     Only identifiers of the rows to drop meet the documents. A text's rows that
     share even the doc_id are told apart by a count and reduced in their own branch.
     """
-    drop = duplicate_groups(docs, id_col, text_col, **options).where("not kept").select(F.col("doc_id").alias("__id"), "keep_id", "text_sha256").groupBy("__id", "text_sha256").agg(F.bool_or(F.col("__id").eqNullSafe(F.col("keep_id"))).alias("__twin")).withColumnRenamed("text_sha256", "__sha")
+    recipes = chunk_recipes(docs, id_col, text_col, **options)
+    drop = grouped(recipes).where("not kept").select(F.col("doc_id").alias("__id"), "keep_id", "text_sha256").groupBy("__id", "text_sha256").agg(F.bool_or(F.col("__id").eqNullSafe(F.col("keep_id"))).alias("__twin")).withColumnRenamed("text_sha256", "__sha")
     drop = written(drop, "dropped")
-    keyed = docs.withColumn("__sha_own", F.sha2(F.coalesce(F.col(text_col), F.lit("")), 256))
-    here = keyed[id_col].eqNullSafe(drop["__id"]) & (keyed["__sha_own"] == drop["__sha"])
+    dropped(recipes)
+    (own,) = fresh(docs.columns, "__own")
+    keyed = docs.withColumn(own, F.sha2(F.coalesce(F.col(text_col), F.lit("")), 256))
+    here = keyed[id_col].eqNullSafe(drop["__id"]) & (keyed[own] == drop["__sha"])
     whole = keyed.join(drop.where("not __twin"), here, "left_anti")
     twins = drop.where("__twin")
     if twins.isEmpty():
-        return whole.drop("__sha_own")
+        return whole.drop(own)
     rest = whole.join(twins, here, "left_anti")
-    single = whole.join(twins, here, "left_semi").dropDuplicates([id_col, "__sha_own"])
-    return rest.unionByName(single).drop("__sha_own")
+    single = whole.join(twins, here, "left_semi").dropDuplicates([id_col, own])
+    return rest.unionByName(single).drop(own)
 
 
 def op2_exact_dedup(spark, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import bucket_of, load, ranked, word_count, written
+from .common import bucket_of, fresh, load, ranked, word_count, written
 
 #: Weights by rank of the source, repeating, and the schedules' shapes: start and end as parts of the mean.
 WEIGHTS = (3.0, 1.0, 2.0)
@@ -104,11 +104,13 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     plan = plan.withColumn("__pass", F.explode(F.sequence(F.lit(0), F.col("__reps") - 1))).withColumn("__position", position_of(F.col("offset") + F.col("__pass") * F.col("source_size"))).select("__id", "__xt", "__pass", "__position")
     # Full repeats of a row have one plan row each; joined as they stand they would multiply.
     plan = plan.groupBy("__id", "__xt", "__pass").agg(F.min("__position").alias("__position"))
-    keyed = docs.withColumn("__own", F.xxhash64(text_col))
+    own, pid, text, time = fresh(docs.columns, "__own", "__id", "__xt", "__position")
+    plan = plan.select(F.col("__id").alias(pid), F.col("__xt").alias(text), F.col("__position").alias(time))
+    keyed = docs.withColumn(own, F.xxhash64(text_col))
     # The narrow plan is hashed, part by part, so that the texts need no sort for the join.
-    out = keyed.join(plan.hint("shuffle_hash"), keyed[id_col].eqNullSafe(plan["__id"]) & (keyed["__own"] == plan["__xt"]))
+    out = keyed.join(plan.hint("shuffle_hash"), keyed[id_col].eqNullSafe(plan[pid]) & (keyed[own] == plan[text]))
     n = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return out.repartitionByRange(n, "__position", "__id").sortWithinPartitions("__position", "__id").select(*docs.columns)
+    return out.repartitionByRange(n, time, pid).sortWithinPartitions(time, pid).select(*docs.columns)
 
 
 def op1_mixing(spark, sf_dir: str) -> DataFrame:

@@ -162,7 +162,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     toxic = known.where("__y = 1").orderBy(*order).limit(half)
     clean = known.where("__y = 0").orderBy(*order).limit(half)
     chosen = F.broadcast(toxic.unionByName(clean))
-    sample = docs.join(chosen, docs[id_col] == chosen["__id"]).select(F.col("__y").cast("double").alias("y"), F.col(text_col).alias("text"), F.xxhash64("__id").alias("h"), "__id")
+    d = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    sample = d.join(chosen, d["id"] == chosen["__id"]).select(F.col("__y").cast("double").alias("y"), "text", F.xxhash64("__id").alias("h"), "__id")
     sample = sample.repartition(1).sortWithinPartitions("h", "__id", "text").select("y", "text")
 
     def run(batches):
