@@ -315,7 +315,7 @@ def test_warc_reads_plain_and_foreign_gzip(tmp_path, spark):
 @pytest.mark.parametrize("name", sorted(queries.ORACLE_SQL))
 def test_query_equals_its_sql(spark, sf, name):
     c = duckdb.connect()
-    for t in ("documents", "conversations"):
+    for t in ("documents", "conversations", "pages"):
         c.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     want = c.sql(queries.ORACLE_SQL[name])
     names = sorted(want.columns)
