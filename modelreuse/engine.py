@@ -13,6 +13,10 @@ from .operators.assemble import merge, merge_warnings
 from .operators.learn import Model, train_cells
 from .plans.covers import Cover, Grid, plan_cover
 from .plans.ranges import Cost, Plan, Stored, linear_cost, plan_range, plan_scratch
+from .sources import catalog
+
+#: Buckets of the histogram that tells how many rows a range has.
+HISTOGRAM = 1 << 14
 
 
 @dataclass
@@ -37,6 +41,40 @@ class ReuseEngine:
         self.sets: dict[str, tuple[int, Model]] = {}
         self.coresets: dict[str, DataFrame] = {}
         self.grid: Grid | None = None
+        self._sums: tuple[int, int, list[int]] | None = None
+
+    def count_rows(self, lb: int, ub: int) -> float:
+        """Rows with the range attribute in [lb, ub), from a prefix histogram: exact at its buckets' edges, by share inside one."""
+        if self._sums is None:
+            a = F.col(self.attr)
+            low, high = self.df.agg(F.min(a), F.max(a)).first()
+            low, high = (0, 0) if low is None else (low, high)
+            width = max(1, -(-(high - low + 1) // HISTOGRAM))
+            sums = [0] * (HISTOGRAM + 1)
+            for r in self.df.groupBy(F.floor((a - F.lit(low)) / width).alias("b")).agg(F.count("*").alias("n")).where("b is not null").collect():
+                sums[r["b"] + 1] = r["n"]
+            for i in range(HISTOGRAM):
+                sums[i + 1] += sums[i]
+            self._sums = (low, width, sums)
+        low, width, sums = self._sums
+
+        def below(v: int) -> float:
+            at = min(max((v - low) / width, 0), HISTOGRAM)
+            i = int(at)
+            return sums[i] + (at - i) * (sums[min(i + 1, HISTOGRAM)] - sums[i])
+
+        return below(ub) - below(lb)
+
+    def save(self, path: str, spec: str, version: int = 1) -> None:
+        """The range models as rows of the catalog at ``path``, under the name of their features."""
+        spark = self.df.sparkSession
+        known = {n: (s.lb, s.ub) for n, (s, _) in self.ranges.items()}
+        catalog.append(catalog.rows(spark, {n: m for n, (_, m) in self.ranges.items()}, spec, version, known), path)
+
+    def restore(self, path: str, spec: str, as_of: int | None = None) -> None:
+        """The newest range models of this family and these features from the catalog: planning and merging need nothing else."""
+        found = catalog.models(catalog.newest(self.df.sparkSession, path, self.family, spec, as_of))
+        self.ranges |= {n: (Stored(n, m.info["lb"], m.info["ub"]), m) for n, m in found.items() if m.info["lb"] is not None}
 
     def train(self, df: DataFrame) -> Model:
         return train_cells(df, self.family, None, k=self.k, seed=self.seed)["all"] if self.family in ("kmeans", "gmm") else train_cells(df, self.family)["all"]
@@ -63,7 +101,7 @@ class ReuseEngine:
             if name in found:
                 self.ranges[name] = (Stored(name, lb, ub), found[name])
                 if coreset_rows:
-                    self.coresets[name] = coreset.build_coreset(self.rows(lb, ub), self.family, coreset_rows, self.k, self.seed)
+                    self.coresets[name] = coreset.stored_coreset(self.rows(lb, ub), self.family, coreset_rows, self.k, self.seed)
 
     def materialize_cells(self, dims: list[str]) -> None:
         """An exact model for each cell of the dimensions, in one scan an iteration."""
@@ -78,13 +116,13 @@ class ReuseEngine:
 
     def explain(self, lb: int, ub: int) -> dict[str, Plan]:
         stored = [s for s, _ in self.ranges.values()]
-        return {"scratch": plan_scratch(lb, ub, self.cost)} | {w: plan_range(stored, lb, ub, self.cost, (w,)) for w in ("merge", "coreset")}
+        return {"scratch": plan_scratch(lb, ub, self.cost, self.count_rows)} | {w: plan_range(stored, lb, ub, self.cost, (w,), rows=self.count_rows) for w in ("merge", "coreset")}
 
     def fit_range(self, lb: int, ub: int, way: str = "merge", gap_policy: str = "per_gap", coreset_rows: int = 2000, weighting: str = "equal") -> Result:
         began = time.monotonic()
         if way == "scratch":
             m = self.train(self.rows(lb, ub))
-            return Result(m, plan_scratch(lb, ub, self.cost), time.monotonic() - began, ub - lb)
+            return Result(m, plan_scratch(lb, ub, self.cost, self.count_rows), time.monotonic() - began, round(self.count_rows(lb, ub)))
         if way == "auto":
             plans = self.explain(lb, ub)
             way = min(plans, key=lambda w: plans[w].cost)
@@ -99,12 +137,12 @@ class ReuseEngine:
             frames = [self.df.where(at)]
         names = [s.model for s in plan.steps if s.kind == "reuse"]
         if way == "coreset":
-            parts = [self.coresets[n] for n in names] + [coreset.build_coreset(f, self.family, coreset_rows, self.k, self.seed) for f in frames]
+            parts = [self.coresets[n] for n in names] + [coreset.stored_coreset(f, self.family, coreset_rows, self.k, self.seed) for f in frames]
             m = coreset.fit_coreset(coreset.pool(parts, self.family), self.family, self.k, self.seed)
-            return Result(m, plan, time.monotonic() - began, sum(b - a for a, b in gaps))
+            return Result(m, plan, time.monotonic() - began, round(sum(self.count_rows(a, b) for a, b in gaps)))
         models = [self.ranges[n][1] for n in names] + [self.train(f) for f in frames]
         m = merge(models, self.k, self.seed, weighting)
-        return Result(m, plan, time.monotonic() - began, sum(b - a for a, b in gaps), merge_warnings(models))
+        return Result(m, plan, time.monotonic() - began, round(sum(self.count_rows(a, b) for a, b in gaps)), merge_warnings(models))
 
     def fit_cells(self, test, weighting: str = "equal") -> Result:
         """``test`` maps a cell's values to whether the query has it."""

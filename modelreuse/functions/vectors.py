@@ -23,6 +23,10 @@ def nearest(x: Column, centres) -> Column:
     return F.array_min(F.array(*[F.struct(squared_distance(x, literal(c)).alias("d2"), F.lit(i).alias("cluster")) for i, c in enumerate(centres)]))
 
 
-def unit_hash(tid: Column, seed: int) -> Column:
-    """A uniform number in (0, 1) that depends on the row's id and the seed alone, so retries can't change a draw."""
-    return (F.pmod(F.xxhash64(tid, F.lit(seed)), F.lit(1 << 52)).cast("double") + 0.5) / float(1 << 52)
+def unit_hash(tid: Column, seed: int, purpose: str) -> Column:
+    """A uniform number in (0, 1) that depends on the row's id, the seed and the purpose alone, so retries can't change a draw.
+
+    Each purpose has numbers of its own: were a draw decided by the numbers that
+    dealt the rows to parts, some parts would be drawn whole and others not at all.
+    """
+    return (F.pmod(F.xxhash64(tid, F.lit(purpose), F.lit(seed)), F.lit(1 << 52)).cast("double") + 0.5) / float(1 << 52)

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.vectors import dot, literal, nearest, squared_distance, unit_hash
+from ..sources.scratch import stored
 from . import learn
 
 #: Buckets of ids that the driver deals multinomial draws to.
@@ -71,7 +72,7 @@ def importance(df: DataFrame, family: str, k: int = 10, seed: int = 0, weight: s
         s = _all(d, F.sum("__l").alias("s"))["s"]
         return d.withColumn("p", 0.5 * F.col("__l") / s + 0.5 * F.col("w_in") / big).drop("__l")
     if family == "gmm" or surrogate == "adaptive":
-        x, wt = next(iter(learn.seed_rows(learn.prepared(d, weight="w_in"), seed).values()))
+        x, wt = next(iter(learn.seed_rows(learn.prepared(d, weight="w_in"), seed, k).values()))
         centres = learn.plus_plus(x, wt, k, np.random.default_rng(seed))
         alpha = 16 * (math.log(k) + 2)
         d = d.withColumn("__n", nearest(F.col("x"), centres)).withColumn("__d", F.col("__n.d2")).withColumn("__c", F.col("__n.cluster"))
@@ -94,7 +95,7 @@ def draw(scored: DataFrame, m: int, seed: int = 0, how: str = "poisson") -> Data
     """About (Poisson) or exactly (the others) m draws; adds ``w``, unbiased weights."""
     if how == "poisson":
         keep = F.least(F.lit(1.0), m * F.col("p"))
-        return scored.where(unit_hash(F.col("tid"), seed) < keep).withColumn("w", F.col("w_in") / keep)
+        return scored.where(unit_hash(F.col("tid"), seed, "draw") < keep).withColumn("w", F.col("w_in") / keep)
     if how == "systematic":
         # Hits of (i + 1/2) / m in the cumulative probability, in two levels: buckets of ids, then rows.
         b = scored.withColumn("__b", F.pmod(F.xxhash64("tid", F.lit(seed)), F.lit(256)))
@@ -128,9 +129,18 @@ def build_coreset(df: DataFrame, family: str, m: int, k: int = 10, seed: int = 0
     """(tid, w, x[, y], family); all rows with their own weights where m reaches their number."""
     n = df.count()
     keep = [c for c in ("y", "truth", "cell") if c in df.columns]
-    if m >= n:
-        return df.select("tid", (F.col(weight) if weight else F.lit(1.0)).alias("w"), "x", *keep, F.lit(family).alias("family"))
-    return draw(importance(df, family, k, seed, weight), m, seed, how).select("tid", "w", "x", *keep, F.lit(family).alias("family"))
+    drawn = df.withColumn("w", F.col(weight) if weight else F.lit(1.0)) if m >= n else draw(importance(df, family, k, seed, weight), m, seed, how)
+    out = drawn.select("tid", "w", "x", *keep, F.lit(family).alias("family"))
+    out._family = family
+    return out
+
+
+def stored_coreset(*args, **options) -> DataFrame:
+    """``build_coreset`` as a table of its own: reading it again scans no row that it was drawn from."""
+    made = build_coreset(*args, **options)
+    out = stored(made, "coreset")
+    out._family = made._family
+    return out
 
 
 def pool(coresets: list[DataFrame], family: str) -> DataFrame:
@@ -138,8 +148,10 @@ def pool(coresets: list[DataFrame], family: str) -> DataFrame:
     out = coresets[0]
     for c in coresets[1:]:
         out = out.unionByName(c)
-    if out.where(F.col("family") != family).limit(1).count():
+    known = [getattr(c, "_family", None) for c in coresets]
+    if any(f not in (None, family) for f in known) or (None in known and not out.where(F.col("family") != family).isEmpty()):
         raise ValueError("a coreset serves the family that it was built for")
+    out._family = family
     return out
 
 
@@ -156,12 +168,12 @@ def compress(pooled: DataFrame, m: int, family: str, k: int = 10, seed: int = 0,
 
 def uniform_sample(df: DataFrame, m: int, seed: int = 0) -> DataFrame:
     n = df.count()
-    return df.where(unit_hash(F.col("tid"), seed) < min(1.0, m / max(1, n))).withColumn("w", F.lit(max(1.0, n / m)))
+    return df.where(unit_hash(F.col("tid"), seed, "uniform") < min(1.0, m / max(1, n))).withColumn("w", F.lit(max(1.0, n / m)))
 
 
 def fit_coreset(pooled: DataFrame, family: str, k: int = 10, seed: int = 0) -> learn.Model:
     """The learner on weighted rows."""
-    m = learn.train_cells(pooled, family, None, k, seed, weight="w")["all"]
+    m = learn.train_cells(pooled, family, None, k=k, seed=seed, weight="w")["all"]
     m.exact = False
     return m
 

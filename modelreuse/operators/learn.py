@@ -17,10 +17,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.vectors import unit_hash
+from ..sources.scratch import dropped, stored
 
 FAMILIES = ("kmeans", "gmm", "logreg", "svm", "linreg")
-#: Rows that seeding looks at, for each cell.
-SEED_ROWS = 2000
+#: Rows that seeding looks at: for each cell at most, and for all cells together (but 20 for each centre).
+SEED_ROWS, SEED_TOTAL = 2000, 200_000
 
 
 @dataclass
@@ -39,10 +40,12 @@ class Model:
     info: dict = field(default_factory=dict)
 
 
-def reduce_cells(df: DataFrame, kernel: Callable, params: dict) -> dict[str, np.ndarray]:
+def reduce_cells(df: DataFrame, kernel: Callable, params: dict, members: dict[str, list[str]] | None = None) -> dict[str, np.ndarray]:
     """Per cell the sum over its rows of ``kernel(params of the cell, X, y, w)``, a vector.
 
-    ``df`` has cell string, x array<double>, y double, w double.
+    ``df`` has cell string, x array<double>, y double, w double. ``members``
+    lists for a cell the sets of cells that it is in; sums are then of those
+    sets, so any number of overlapping sets is served by one scan.
     """
 
     def run(batches):
@@ -55,10 +58,13 @@ def reduce_cells(df: DataFrame, kernel: Callable, params: dict) -> dict[str, np.
             y, w = b.column(2).to_numpy(zero_copy_only=False), b.column(3).to_numpy(zero_copy_only=False)
             codes = cells.indices.to_numpy(zero_copy_only=False)
             for i, cell in enumerate(cells.dictionary.to_pylist()):
-                if cell in params:
+                of = [q for q in ((cell,) if members is None else members.get(cell, ())) if q in params]
+                if of:
                     rows = codes == i
-                    v = kernel(params[cell], x[rows], y[rows], w[rows])
-                    sums[cell] = v if cell not in sums else sums[cell] + v
+                    part = (x[rows], y[rows], w[rows])
+                    for q in of:
+                        v = kernel(params[q], *part)
+                        sums[q] = v if q not in sums else sums[q] + v
         for cell, v in sums.items():
             yield pa.RecordBatch.from_arrays([pa.array([cell] * len(v)), pa.array(range(len(v)), pa.int32()), pa.array(v)], ["cell", "pos", "v"])
 
@@ -116,14 +122,34 @@ def weighted_kmeans(x: np.ndarray, w: np.ndarray, k: int, seed: int = 0, restart
     return best
 
 
-def seed_rows(p: DataFrame, seed: int) -> dict[str, tuple[np.ndarray, np.ndarray]]:
-    """At most about SEED_ROWS rows of each cell, by a hash of the row's id: a bounded sample for seeding alone."""
+def seed_rows(p: DataFrame, seed: int, k: int = 10) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """Rows of each cell for seeding alone, by a hash of the row's id: a bounded sample, every cell in it.
+
+    Weights are scaled to the cell's rows, so that samples of cells can be pooled.
+    """
     counts = {r["cell"]: r["n"] for r in p.groupBy("cell").agg(F.count("*").alias("n")).collect()}
     if not counts:
         return {}
-    rate = F.create_map(*[F.lit(v) for c, n in counts.items() for v in (c, min(1.0, SEED_ROWS / n))])
-    got = p.where(unit_hash(F.col("tid"), seed) < F.element_at(rate, F.col("cell"))).select("cell", "x", "w", "tid").toPandas().sort_values(["cell", "tid"])
-    return {c: (np.stack(g["x"].to_numpy()), g["w"].to_numpy()) for c, g in got.groupby("cell")}
+    most = max(min(SEED_ROWS, SEED_TOTAL // len(counts)), 20 * k)
+    share = {c: min(1.0, most / n) for c, n in counts.items()}
+    rate = F.create_map(*[F.lit(v) for c, x in share.items() for v in (c, x)])
+    got = p.where(unit_hash(F.col("tid"), seed, "seeding") < F.element_at(rate, F.col("cell"))).select("cell", "x", "w", "tid").toPandas().sort_values(["cell", "tid"])
+    out = {c: (np.stack(g["x"].to_numpy()), g["w"].to_numpy() / share[c]) for c, g in got.groupby("cell")}
+    for cell in set(counts) - set(out):  # equal ids, or very few rows: the cell's first rows
+        g = p.where(F.col("cell") == cell).orderBy(F.xxhash64("tid"), "x").limit(most).select("x", "w").toPandas()
+        out[cell] = (np.stack(g["x"].to_numpy()), g["w"].to_numpy() * counts[cell] / len(g))
+    return out
+
+
+def _pooled(found: dict, members: dict[str, list[str]] | None) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """The samples of sets of cells from those of the cells."""
+    if members is None:
+        return found
+    sets: dict[str, list] = {}
+    for cell in sorted(found):
+        for q in members.get(cell, ()):
+            sets.setdefault(q, []).append(found[cell])
+    return {q: (np.concatenate([x for x, _ in v]), np.concatenate([w for _, w in v])) for q, v in sets.items()}
 
 
 def _kmeans_sums(c, x, y, w):
@@ -132,15 +158,15 @@ def _kmeans_sums(c, x, y, w):
     return np.concatenate([np.bincount(a, w, len(c)), *[np.bincount(a, w * x[:, j], len(c)) for j in range(x.shape[1])], [(w * d.min(1)).sum()]])
 
 
-def kmeans_cells(p: DataFrame, k: int, seed: int = 0, iters: int = 20, tol: float = 1e-4, init: str = "++") -> dict[str, Model]:
+def kmeans_cells(p: DataFrame, k: int, seed: int = 0, iters: int = 20, tol: float = 1e-4, init: str = "++", members: dict | None = None) -> dict[str, Model]:
     """Lloyd for every cell; ``init`` is '++' or 'random'."""
     start = {}
-    for cell, (x, w) in seed_rows(p, seed).items():
+    for cell, (x, w) in _pooled(seed_rows(p, seed, k), members).items():
         rng = np.random.default_rng(seed)
         start[cell] = x[rng.choice(len(x), min(k, len(x)), replace=False)] if init == "random" else weighted_kmeans(x, w, k, seed, restarts=3, iters=5)[0]
     centres, live, out = dict(start), set(start), {}
     for _ in range(iters):
-        got = reduce_cells(p.where(F.col("cell").isin(sorted(live))) if len(live) < len(centres) else p, _kmeans_sums, {c: centres[c] for c in live})
+        got = reduce_cells(p, _kmeans_sums, {c: centres[c] for c in live}, members)
         for cell, v in got.items():
             c = centres[cell]
             n, s = v[: len(c)], v[len(c) : -1].reshape(-1, len(c)).T
@@ -186,16 +212,16 @@ def gmm_update(v: np.ndarray, k: int, d: int, reg: float) -> tuple[Model, float]
     return Model("gmm", float(n.sum()), centres=mu, weights=n / n.sum(), covariances=cov, counts=n), float(v[-1])
 
 
-def gmm_cells(p: DataFrame, k: int, seed: int = 0, iters: int = 30, tol: float = 1e-4, reg: float = 1e-6) -> dict[str, Model]:
+def gmm_cells(p: DataFrame, k: int, seed: int = 0, iters: int = 30, tol: float = 1e-4, reg: float = 1e-6, members: dict | None = None) -> dict[str, Model]:
     """Expectation-maximisation for every cell, from K-Means."""
     params = {}
-    for cell, (x, w) in seed_rows(p, seed).items():
+    for cell, (x, w) in _pooled(seed_rows(p, seed, k), members).items():
         c, n, sse = weighted_kmeans(x, w, k, seed, 3)
         var = max(sse / (w.sum() * x.shape[1]), 1e-6)
         params[cell] = Model("gmm", 0, centres=c, weights=np.maximum(n, 1e-9) / n.sum(), covariances=np.stack([np.eye(x.shape[1]) * var] * len(c)))
     before, live, out = {}, set(params), {}
     for _ in range(iters):
-        got = reduce_cells(p, _gmm_sums, {c: params[c] for c in live})
+        got = reduce_cells(p, _gmm_sums, {c: params[c] for c in live}, members)
         for cell, v in got.items():
             kk, d = params[cell].centres.shape
             params[cell], ll = gmm_update(v, kk, d, reg)
@@ -232,16 +258,18 @@ def _newton_sums(family):
     return kernel
 
 
-def linear_cells(p: DataFrame, family: str, reg: float = 1.0, iters: int = 12, tol: float = 1e-8) -> dict[str, Model]:
+def linear_cells(p: DataFrame, family: str, reg: float = 1.0, iters: int = 12, tol: float = 1e-8, members: dict | None = None) -> dict[str, Model]:
     """Newton's method on the regularised loss (logistic, squared hinge or squares) for every cell; the intercept isn't penalised."""
     first = p.select(F.size("x").alias("d")).first()
     if first is None:
         return {}
     d, cells = first["d"], [r["cell"] for r in p.select("cell").distinct().collect()]
+    if members is not None:
+        cells = sorted({q for c in cells for q in members.get(c, ())})
     beta, live, out = {c: np.zeros(d + 1) for c in cells}, set(cells), {}
     penal = np.append(np.full(d, reg), 1e-9)
     for _ in range(iters):
-        got = reduce_cells(p, _newton_sums(family), {c: beta[c] for c in live})
+        got = reduce_cells(p, _newton_sums(family), {c: beta[c] for c in live}, members)
         for cell, v in got.items():
             h, g = v[: (d + 1) ** 2].reshape(d + 1, d + 1), v[(d + 1) ** 2 : (d + 1) ** 2 + d + 1]
             step = np.linalg.solve(h + np.diag(penal), g + penal * beta[cell])
@@ -285,7 +313,7 @@ def sgd_pass(p: DataFrame, family: str, epochs: int = 1, rate: float = 0.5, reg:
 
 def sequential_kmeans(p: DataFrame, k: int, seed: int = 0) -> dict[str, Model]:
     """One ordered pass in every task from common seeds: a row moves its nearest centre by 1 / (rows so far); tasks' centres are averaged by those counts."""
-    start = seed_rows(p, seed).get("all")
+    start = seed_rows(p, seed, k).get("all")
     if start is None:
         return {}
     seeds = plus_plus(*start, k, np.random.default_rng(seed))
@@ -318,7 +346,7 @@ def stepwise_em(p: DataFrame, k: int, seed: int = 0, rows: int = 64, power: floa
 
     Tasks' statistics are averaged by their rows.
     """
-    start = seed_rows(p, seed).get("all")
+    start = seed_rows(p, seed, k).get("all")
     if start is None:
         return {}
     x, w = start
@@ -354,21 +382,39 @@ def stepwise_em(p: DataFrame, k: int, seed: int = 0, rows: int = 64, power: floa
     return {"all": m}
 
 
-def train_cells(df: DataFrame, family: str, cell=None, k: int = 10, seed: int = 0, weight: str | None = None, **options) -> dict[str, Model]:
-    """One exact model for each cell of ``cell`` (a column; none: one model, 'all')."""
-    p = prepared(df, cell, weight)
-    if family == "kmeans":
-        return kmeans_cells(p, k, seed, **options)
-    if family == "gmm":
-        return gmm_cells(p, k, seed, **options)
-    return linear_cells(p, family, **options)
+def train_cells(df: DataFrame, family: str, cell=None, k: int = 10, seed: int = 0, weight: str | None = None, queries: dict | None = None, **options) -> dict[str, Model]:
+    """One exact model for each cell of ``cell`` (a column; none: one model, 'all').
+
+    With ``queries`` (name to cells) one for each of those sets of cells instead,
+    all in the same scans. What learners read is written once, narrow, so joins
+    and expressions behind ``df`` run once and not in each iteration. A cell or
+    set with rows but without a model is an error.
+    """
+    members = None
+    if queries is not None:
+        members = {}
+        for q, cells in queries.items():
+            for c in cells:
+                members.setdefault(str(c), []).append(str(q))
+    p = stored(prepared(df, cell, weight), "rows")
+    try:
+        train = {"kmeans": kmeans_cells, "gmm": gmm_cells}.get(family)
+        out = train(p, k, seed, members=members, **options) if train else linear_cells(p, family, members=members, **options)
+        have = {r["cell"] for r in p.select("cell").distinct().collect()}
+    finally:
+        dropped(p)
+    lost = (have if members is None else {q for c in have for q in members.get(c, ())}) - set(out)
+    if lost:
+        raise RuntimeError(f"no model for {sorted(lost)}")
+    return out
 
 
 def incremental(df: DataFrame, family: str, k: int = 10, seed: int = 0) -> Model | None:
     """The one-pass baseline: SGD for linear families, sequential K-Means, stepwise EM."""
-    p = prepared(df)
-    if family == "kmeans":
-        return sequential_kmeans(p, k, seed).get("all")
-    if family == "gmm":
-        return stepwise_em(p, k, seed).get("all")
-    return sgd_pass(p, family).get("all")
+    p = stored(prepared(df), "rows")
+    try:
+        if family == "kmeans":
+            return sequential_kmeans(p, k, seed).get("all")
+        return (stepwise_em(p, k, seed) if family == "gmm" else sgd_pass(p, family)).get("all")
+    finally:
+        dropped(p)

@@ -81,7 +81,7 @@ def loglik_ratio(df: DataFrame, m1: Model, m2: Model) -> float:
 
 
 def folds(df: DataFrame, k: int = 5, seed: int = 0) -> DataFrame:
-    return df.withColumn("fold", F.floor(unit_hash(F.col("tid"), seed) * k).cast("int"))
+    return df.withColumn("fold", F.floor(unit_hash(F.col("tid"), seed, "folds") * k).cast("int"))
 
 
 def cross_validate(df: DataFrame, train, k: int = 5, seed: int = 0) -> float:
@@ -95,6 +95,46 @@ def dissimilarity(df: DataFrame, m1: Model, m2: Model) -> float:
     return 1 - (loglik_ratio(df, m1, m2) if m1.family == "gmm" else adjusted_rand(df, m1, m2))
 
 
+def differences(p: DataFrame, pairs: dict[str, tuple[Model, Model]], members: dict[str, list[str]] | None = None) -> dict[str, float]:
+    """For each cell, or set of cells, how far its second model is from its first, all in one scan of ``prepared`` rows.
+
+    Linear families: points of percent between the accuracies; K-Means: 1 - the
+    adjusted Rand index; mixtures: 1 - the likelihood ratio.
+    """
+    family = next(iter(pairs.values()))[0].family
+
+    def kernel(two, x, y, w):
+        if family == "gmm":
+            top = [(ld, ld.max(1)) for ld in (log_density(m, x) for m in two)]
+            return np.array([(w * (t + np.log(np.exp(ld - t[:, None]).sum(1)))).sum() for ld, t in top])
+        if family == "kmeans":
+            a, b = (((x[:, None] - m.centres[None]) ** 2).sum(2).argmin(1) for m in two)
+            k = len(two[1].centres)
+            return np.bincount(a * k + b, w, len(two[0].centres) * k)
+        return np.array([w.sum(), *[(w * ((x @ m.coef[:-1] + m.coef[-1] > 0) == (y > 0))).sum() for m in two]])
+
+    out = {}
+    for q, v in reduce_cells(p, kernel, pairs, members).items():
+        if family == "gmm":
+            a, b = np.abs(v)
+            out[q] = float(1 - (min(a, b) / max(a, b) if max(a, b) else 1.0))
+        elif family == "kmeans":
+            t = v.reshape(len(pairs[q][0].centres), -1)
+            two = lambda n: (n * (n - 1) / 2).sum()
+            s, a, b, every = two(t), two(t.sum(1)), two(t.sum(0)), two(np.array([t.sum()]))
+            low = (a + b) / 2 - (a * b / every if every else 0)
+            out[q] = float(1 - ((s - a * b / every) / low if every and low else 1.0))
+        else:
+            out[q] = float(100 * abs(v[1] - v[2]) / v[0])
+    return out
+
+
+def right(p: DataFrame, pairs: dict[str, tuple[Model, Model]], members: dict[str, list[str]] | None = None) -> dict[str, tuple[float, float]]:
+    """For each cell, or set of cells, the accuracies of two linear models, all in one scan."""
+    kernel = lambda two, x, y, w: np.array([w.sum(), *[(w * ((x @ m.coef[:-1] + m.coef[-1] > 0) == (y > 0))).sum() for m in two]])
+    return {q: (v[1] / v[0], v[2] / v[0]) for q, v in reduce_cells(p, kernel, pairs, members).items()}
+
+
 def stored_numbers(m: Model) -> int:
     """How many numbers the store keeps for a model."""
     return sum(v.size for v in (m.centres, m.counts, m.weights, m.covariances, m.coef) if v is not None)

@@ -14,6 +14,7 @@ from .operators.assemble import bhattacharyya, fuse, merge_kmeans
 from .operators.learn import prepared, reduce_cells, train_cells
 from .plans import covers, ranges
 from .plans.table_functions import register
+from .sources.scratch import stored
 from .sources.tables import LINE_SCALE, blobs, embedding_mix, line_features, table, wide
 from .streaming.windows import day_models, sessions
 
@@ -223,17 +224,40 @@ def coreset_error_by_eps(spark, sf_dir):
     return spark.createDataFrame(out, "eps double, rows long, worst double")
 
 
-def _surrogate(family):
-    def f(spark, sf_dir):
-        s = coreset.importance(_lines(spark, sf_dir), family)
-        return s.agg(_r(F.sum("p"), 6).alias("total"), F.count("*").alias("n"), (F.min("p") > 0).alias("positive"))
+_XS = ", ".join(f"{z} AS x{i}" for i, z in enumerate(Z.values()))
+_ROWS = f"(SELECT l_returnflag, ({SCORE} > 0)::INT AS y, {_XS} FROM lineitem)"
+_D4 = " + ".join(f"power(x{i} - m{i}, 2)" for i in range(4))
 
-    f.__name__ = f"coreset_surrogate_{family}"
-    return f
+
+@query(f"""WITH r AS {_ROWS}, m AS (SELECT y, count(*) AS n, {', '.join(f'avg(x{i}) AS m{i}' for i in range(4))} FROM r GROUP BY y),
+d AS (SELECT l_returnflag, r.y, n, sqrt({_D4}) AS d FROM r JOIN m USING (y)), t AS (SELECT y, sum(d) AS t FROM d GROUP BY y)
+SELECT l_returnflag, round(sum(0.25::DOUBLE / n + 0.25::DOUBLE * d / t), 8) AS p FROM d JOIN t USING (y) GROUP BY l_returnflag""")
+def coreset_surrogate_svm(spark, sf_dir):
+    return coreset.importance(_lines(spark, sf_dir), "svm").groupBy("l_returnflag").agg(_r(F.sum("p"), 8).alias("p"))
+
+
+def _leverage_sql() -> str:
+    """Gauss-Jordan elimination of the 5 x 5 Gram matrix, unrolled as one common table a pivot."""
+    n, z = 5, [*(f"x{i}" for i in range(4)), "1.0::DOUBLE"]
+    first = [f"{f'(sum({z[i]} * {z[j]}))' if j < n else ('1.0::DOUBLE' if j - n == i else '0.0::DOUBLE')} AS a{i}_{j}" for i in range(n) for j in range(2 * n)]
+    out = [f"WITH r AS {_ROWS}", f"e0 AS (SELECT {', '.join(first)} FROM r)"]
+    for k in range(n):
+        row = lambda i, j: f"a{k}_{j} / a{k}_{k}" if i == k else f"a{i}_{j} - a{i}_{k} * a{k}_{j} / a{k}_{k}"  # noqa: B023, E731
+        out.append(f"e{k + 1} AS (SELECT {', '.join(f'{row(i, j)} AS a{i}_{j}' for i in range(n) for j in range(2 * n))} FROM e{k})")
+    lev = " + ".join(f"{z[i]} * {z[j]} * a{i}_{j + n}" for i in range(n) for j in range(n))
+    out.append(f"l AS (SELECT l_returnflag, sqrt(greatest(0.0::DOUBLE, {lev})) AS l FROM r, e{n})")
+    return ", ".join(out) + " SELECT l_returnflag, round(sum(0.5::DOUBLE * l / (SELECT sum(l) FROM l) + 0.5::DOUBLE / (SELECT count(*) FROM l)), 6) AS p FROM l GROUP BY l_returnflag"
 
 
-for _f in ("kmeans", "gmm", "logreg", "svm"):
-    query("SELECT 1.0::DOUBLE AS total, count(*) AS n, true AS positive FROM lineitem")(_surrogate(_f))
+@query(_leverage_sql())
+def coreset_surrogate_logreg(spark, sf_dir):
+    return coreset.importance(_lines(spark, sf_dir), "logreg").groupBy("l_returnflag").agg(_r(F.sum("p"), 6).alias("p"))
+
+
+@query()
+def coreset_surrogate_gmm(spark, sf_dir):
+    """Around seeded centres; a seeding that SQL can't repeat, so it is held against NumPy in a test."""
+    return coreset.importance(_lines(spark, sf_dir), "gmm").groupBy("l_returnflag").agg(_r(F.sum("p"), 8).alias("p"))
 
 
 def _draws(how):
@@ -400,7 +424,7 @@ def _coverage(family):
 def _epsilon(family):
     def f(spark, sf_dir):
         out = workloads.epsilon_sweep(_fixture(spark, sf_dir, family), family)
-        return spark.createDataFrame([(r["eps"], r["size"], r["rows"], float(r["difference"])) for r in out], "eps double, size long, rows long, difference double")
+        return spark.createDataFrame([(r["eps"], r["size"], r["rows"], float(r["speedup"]), float(r["difference"])) for r in out], "eps double, size long, rows long, speedup double, difference double")
 
     f.__name__ = f"epsilon_{family}"
     return f
@@ -422,6 +446,82 @@ for _f in FOUR:
         query()(_olap(_f, _a))
 
 
+def _ranges(family):
+    def f(spark, sf_dir):
+        out = workloads.range_workload(_fixture(spark, sf_dir, family), family)
+        return spark.createDataFrame([(r["shuffle"], r["query"], r["lb"], r["ub"], float(r["coverage"]), float(r["difference"])) for r in out], "shuffle int, query string, lb long, ub long, coverage double, difference double")
+
+    f.__name__ = f"random_ranges_{family}"
+    return f
+
+
+def _rollup(family, name, cell, group):
+    """Models of a level's values from those one level below."""
+
+    def f(spark, sf_dir):
+        d = line_features(wide(spark, sf_dir))
+        sets: dict[str, list] = {}
+        for r in d.select(F.col(group).alias("g"), F.col(cell).alias("c")).distinct().orderBy("g", "c").collect():
+            sets.setdefault(str(r["g"]), []).append(r["c"])
+        out = workloads.subset_workload(d, family, F.col(cell), sets)
+        return spark.createDataFrame([tuple(r[c] for c in ("query", "speedup", "difference", "warnings")) for r in out], "query string, speedup double, difference double, warnings string")
+
+    f.__name__ = f"{name}_{family}"
+    return f
+
+
+for _f in FOUR:
+    query()(_ranges(_f))
+for _f in ("logreg", "kmeans"):
+    query()(_rollup(_f, "year_from_quarters", "order_quarter", "order_year"))
+    query()(_rollup(_f, "region_from_nations", "n_nationkey", "r_name"))
+
+
+@query()
+def merge_limits(spark, sf_dir):
+    w = wide(spark, sf_dir)
+    out = workloads.limits(line_features(w), line_features(w, drift=True))
+    return spark.createDataFrame([tuple(r[c] for c in ("case", "weighting", "difference", "warnings")) for r in out], "case string, weighting string, difference double, warnings string")
+
+
+@query()
+def merge_regularisation(spark, sf_dir):
+    return spark.createDataFrame([(r["way"], float(r["difference"])) for r in workloads.regularisation(_lines(spark, sf_dir))], "way string, difference double")
+
+
+@query()
+def held_out_logreg(spark, sf_dir):
+    return spark.createDataFrame([tuple(r[c] for c in ("way", "runs", "mean", "spread")) for r in workloads.held_out(_lines(spark, sf_dir))], "way string, runs int, mean double, spread double")
+
+
+@query(f"""WITH u AS (SELECT (xx % 10)::INT AS part, count(*) AS n FROM (SELECT l_orderkey AS xx FROM lineitem) GROUP BY 1)
+SELECT part, n, true AS rows_near, true AS weight_near FROM u""")
+def part_coreset_sizes(spark, sf_dir):
+    """Coresets of ten parts: each has about the rows asked for and the weight of its own part."""
+    d = stored(_lines(spark, sf_dir).select("tid", "x", "y", F.pmod("l_orderkey", F.lit(10)).cast("int").alias("part")), "parts", "part")
+    out = []
+    for r in d.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect():
+        m = r["n"] // 4
+        c = coreset.build_coreset(d.where(F.col("part") == r["part"]), "logreg", m).agg(F.count("*").alias("k"), F.sum("w").alias("w")).first()
+        out.append((r["part"], r["n"], abs(c["k"] - m) <= 0.15 * m, abs(c["w"] - r["n"]) <= 0.1 * r["n"]))
+    return spark.createDataFrame(out, "part int, n long, rows_near boolean, weight_near boolean")
+
+
+@query()
+def cover_selection(spark, sf_dir):
+    """A seeded log of predicates over region, year and segment: what storing 0 to 4 chosen sets saves."""
+    g = covers.Grid.of(wide(spark, sf_dir), ["n_regionkey", "order_year", "c_mktsegment"])
+    rng, c = np.random.default_rng(5), ranges.linear_cost()
+    pick = lambda i: set(rng.choice(sorted({x[i] for x in g.cells}), 2, replace=False).tolist())
+    log = []
+    for _ in range(8):
+        a, b = pick(0), pick(1)
+        log.append(g.bits(lambda v: v["n_regionkey"] in a and v["order_year"] in b))  # noqa: B023
+    price = lambda sets: sum(covers.plan_cover(g, q, {str(i): b for i, b in enumerate(sets)}, c).cost for q in log)
+    chosen = covers.select_cover(g, log, 4, c)
+    return spark.createDataFrame([(n, float(price(chosen[:n]))) for n in range(len(chosen) + 1)], "models int, cost double")
+
+
 @query()
 def range_engine_logreg(spark, sf_dir):
     """One range on the order key by every way, with models of four equal ranges and one gap."""
@@ -442,10 +542,10 @@ def blob_merge(spark, sf_dir):
     return measure.agreement(measure.predicted(p, m), "truth", "pred")
 
 
-@query("SELECT count(*) AS windows, sum(n)::BIGINT AS events FROM (SELECT date_trunc('day', ts) AS d, event_type, count(*) AS n FROM events GROUP BY 1, 2)")
+@query("SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n, round(avg(ln(1 + value)), 6) AS mu, round(var_pop(ln(1 + value)), 6) AS var FROM events GROUP BY 1, 2")
 def day_window_models(spark, sf_dir):
     e = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    return day_models(e).agg(F.count("*").alias("windows"), F.sum("n").alias("events"))
+    return day_models(e).select(F.col("start").cast("timestamp_ntz").alias("start"), "event_type", "n", _r("mu").alias("mu"), _r("var").alias("var"))
 
 
 # --- more of the plans, streams and experiments
@@ -497,7 +597,7 @@ def sliding_window_models(spark, sf_dir):
 def _compression(family):
     def f(spark, sf_dir):
         out = workloads.compression_sweep(_fixture(spark, sf_dir, family), family)
-        return spark.createDataFrame([(r["parts"], r["mode"], r["rows"], float(r["difference"])) for r in out], "parts int, mode string, rows long, difference double")
+        return spark.createDataFrame([(r["parts"], r["mode"], r["rows"], float(r["seconds"]), float(r["difference"])) for r in out], "parts int, mode string, rows long, seconds double, difference double")
 
     f.__name__ = f"compression_{family}"
     return f

@@ -34,7 +34,7 @@ def test_engine_ways_agree(spark, sf):
     for way in ("merge", "coreset", "auto"):
         r = eng.fit_range(0, 1500, way)
         assert r.plan.gaps == [(1000, 1500)] and measure.diff_accuracy(eng.rows(0, 1500), exact.model, r.model) < 3
-    assert eng.explain(0, 1500)["scratch"].cost == 1500
+    assert eng.explain(0, 1500)["scratch"].cost == d.count()
 
 
 def test_catalog_round_trip(spark, sf, tmp_path):
@@ -61,3 +61,18 @@ def test_streamed_windows_equal_batch_windows(spark, sf, tmp_path):
 def test_entry(spark):
     r = e.entry(spark).first()
     assert r["sse_ratio"] < 1.5 and set(q.QUERIES) <= set(e.queries())
+
+
+def test_stored_coresets_scan_no_base_rows_and_models_come_back(spark, sf, tmp_path):
+    d = line_features(table(spark, sf, "lineitem"))
+    e = ReuseEngine(d, "logreg", range_attr="l_orderkey")
+    e.materialize_ranges([(0, 700), (700, 1500)], coreset_rows=500)
+    assert all("lineitem" not in c._jdf.queryExecution().executedPlan().toString() for c in e.coresets.values())
+    assert e.count_rows(0, 1 << 40) == d.count()
+    assert e.count_rows(100, 300) == d.where("l_orderkey >= 100 and l_orderkey < 300").count()
+    r = e.fit_range(0, 1500, "coreset")
+    assert r.rows_scanned == 0
+    e.save(f"file://{tmp_path}/models", "lines")
+    other = ReuseEngine(d, "logreg", range_attr="l_orderkey")
+    other.restore(f"file://{tmp_path}/models", "lines")
+    assert (other.fit_range(0, 1500).model.coef == e.fit_range(0, 1500).model.coef).all()

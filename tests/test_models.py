@@ -192,3 +192,53 @@ def test_cheapest_path_in_sql(spark):
     spark.createDataFrame(rows, "query_id string, src long, dst long, cost double, model string").createOrReplaceTempView("some_edges")
     got = spark.sql("SELECT * FROM cheapest_path(TABLE(some_edges) PARTITION BY query_id)").collect()
     assert sorted((r.query_id, r.src, r.dst, r.cost) for r in got) == [("a", 0, 9, 4.0), ("b", 2, 3, 1.0)]
+
+
+def test_hashes_of_purposes_are_independent(spark):
+    """Parts, seeds and draws are decided by numbers of their own: no part is drawn whole or lost."""
+    from modelreuse.operators import workloads
+
+    d = workloads.parts(blobs(spark, 50_000, 4, 5), 10)
+    models = train_cells(d, "kmeans", F.col("part"), k=5, iters=2)
+    assert sorted(models) == [str(i) for i in range(10)] and all(4500 < m.n < 5500 and len(m.centres) == 5 for m in models.values())
+    for i in range(10):
+        one = d.where(F.col("part") == i)
+        c = coreset.build_coreset(one, "kmeans", 500).agg(F.count("*").alias("n"), F.sum("w").alias("w")).first()
+        assert abs(c["n"] - 500) < 5 * 500**0.5 and abs(c["w"] - one.count()) < 0.1 * one.count()
+
+
+def test_sets_of_cells_are_trained_together(spark):
+    """Overlapping sets of cells in one training equal models of their rows trained alone."""
+    d = blobs(spark, 3000, 3, 3).withColumn("y", (F.get("x", 0) > 0).cast("double")).withColumn("c", F.pmod("tid", F.lit(4)))
+    sets = {"a": [0, 1], "b": [1, 2, 3], "all": [0, 1, 2, 3]}
+    got = train_cells(d, "logreg", F.col("c"), queries=sets)
+    for q, cells in sets.items():
+        alone = train_cells(d.where(F.col("c").isin(cells)), "logreg")["all"]
+        assert got[q].n == alone.n and np.allclose(got[q].coef, alone.coef, atol=1e-6)
+    p = learn.prepared(d, F.col("c"))
+    members = {str(c): [q for q, of in sets.items() if c in of] for c in range(4)}
+    far = measure.differences(p, {q: (got[q], got["all"]) for q in sets}, members)
+    for q, cells in sets.items():
+        assert far[q] == pytest.approx(measure.diff_accuracy(d.where(F.col("c").isin(cells)), got[q], got["all"]))
+    for family in ("kmeans", "gmm"):
+        m = train_cells(d, family, F.col("c"), k=3, queries=sets)
+        far = measure.differences(p, {q: (m[q], m["all"]) for q in sets}, members)
+        for q, cells in sets.items():
+            assert far[q] == pytest.approx(measure.dissimilarity(d.where(F.col("c").isin(cells)), m[q], m["all"]), abs=1e-9)
+
+
+def test_gmm_surrogate_by_hand(spark):
+    from modelreuse.operators.learn import plus_plus, seed_rows
+
+    d = blobs(spark, 400, 2, 3)
+    rows = d.collect()
+    x = np.array([r["x"] for r in rows])
+    sample, w = seed_rows(learn.prepared(d), 0, 3)["all"]
+    c = plus_plus(sample, w, 3, np.random.default_rng(0))
+    d2 = ((x[:, None] - c[None]) ** 2).sum(2)
+    at, near = d2.argmin(1), d2.min(1)
+    n, cost = np.bincount(at, minlength=3), np.bincount(at, near, minlength=3)
+    mean, alpha = cost.sum() / len(x), 16 * (np.log(3) + 2)
+    s = alpha * near / mean + 2 * alpha * cost[at] / (n[at] * mean) + 4 * len(x) / n[at]
+    got = {r["tid"]: r["p"] for r in coreset.importance(d, "gmm", 3).collect()}
+    assert np.allclose([got[r["tid"]] for r in rows], s / s.sum())
