@@ -20,5 +20,7 @@ QUERIES = {
 ORACLE_SQL = {
     "op1_mixing": mixing.OP1_SQL,
     "op2_exact_dedup": exact_dedup.OP2_SQL,
+    "op5_ngram_jaccard": jaccard.OP5_SQL,
     "op9_chat_formatting": chat.OP9_SQL,
+    "op10_warc": warc.OP10_SQL,
 }
