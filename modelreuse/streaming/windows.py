@@ -1,4 +1,4 @@
-"""Streams: closed windows and sessions become stored models; an incremental Gaussian."""
+"""Streams: closed windows and sessions become stored models; moments add up over batches."""
 
 from __future__ import annotations
 
