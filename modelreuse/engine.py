@@ -12,7 +12,8 @@ from .operators import coreset
 from .operators.assemble import merge, merge_warnings
 from .operators.learn import Model, train_cells
 from .plans.covers import Cover, Grid, plan_cover
-from .plans.ranges import Cost, Plan, Stored, linear_cost, plan_range, plan_scratch
+from .plans.predicates import Interval, Predicate, intervals, parse
+from .plans.ranges import Cost, Plan, Step, Stored, linear_cost, plan_range, plan_scratch
 from .sources import catalog
 
 #: Buckets of the histogram that tells how many rows a range has.
@@ -41,7 +42,9 @@ class ReuseEngine:
         self.sets: dict[str, tuple[int, Model]] = {}
         self.coresets: dict[str, DataFrame] = {}
         self.grid: Grid | None = None
+        self.edges: list[int] | None = None
         self._sums: tuple[int, int, list[int]] | None = None
+        self._ends: tuple[int, int] = (0, 0)
 
     def count_rows(self, lb: int, ub: int) -> float:
         """Rows with the range attribute in [lb, ub), from a prefix histogram: exact at its buckets' edges, by share inside one."""
@@ -49,6 +52,7 @@ class ReuseEngine:
             a = F.col(self.attr)
             low, high = self.df.agg(F.min(a), F.max(a)).first()
             low, high = (0, 0) if low is None else (low, high)
+            self._ends = (low, high + 1)
             width = max(1, -(-(high - low + 1) // HISTOGRAM))
             sums = [0] * (HISTOGRAM + 1)
             for r in self.df.groupBy(F.floor((a - F.lit(low)) / width).alias("b")).agg(F.count("*").alias("n")).where("b is not null").collect():
@@ -103,10 +107,19 @@ class ReuseEngine:
                 if coreset_rows:
                     self.coresets[name] = coreset.stored_coreset(self.rows(lb, ub), self.family, coreset_rows, self.k, self.seed)
 
-    def materialize_cells(self, dims: list[str]) -> None:
-        """An exact model for each cell of the dimensions, in one scan an iteration."""
+    def materialize_cells(self, dims: list[str], edges: list[int] | None = None) -> None:
+        """An exact model for each cell of the dimensions, in one scan an iteration.
+
+        ``edges`` cut the range attribute into tiles, which are one more dimension.
+        """
+        self.edges = edges
+        if edges:
+            tile = F.lit(None).cast("int")
+            for i, (lo, hi) in enumerate(zip(edges, edges[1:], strict=False)):
+                tile = F.when((F.col(self.attr) >= lo) & (F.col(self.attr) < hi), i).otherwise(tile)
+            self.df, dims = self.df.withColumn("__tile", tile), [*dims, "__tile"]
         self.grid = Grid.of(self.df, dims)
-        key = F.concat_ws("|", *[F.col(d).cast("string") for d in dims])
+        key = F.concat_ws("|", *[F.coalesce(F.col(d).cast("string"), F.lit("None")) for d in dims])
         options = {"k": self.k, "seed": self.seed} if self.family in ("kmeans", "gmm") else {}
         found = train_cells(self.df, self.family, key, **options)
         for i, c in enumerate(self.grid.cells):
@@ -118,31 +131,106 @@ class ReuseEngine:
         stored = [s for s, _ in self.ranges.values()]
         return {"scratch": plan_scratch(lb, ub, self.cost, self.count_rows)} | {w: plan_range(stored, lb, ub, self.cost, (w,), rows=self.count_rows) for w in ("merge", "coreset")}
 
+    def explain_frame(self, lb: int, ub: int) -> DataFrame:
+        """The steps of each way's plan as rows, with their costs."""
+        out = [(w, i, t.kind, t.lb, t.ub, t.model, float(t.cost)) for w, p in self.explain(lb, ub).items() for i, t in enumerate(p.steps)]
+        return self.df.sparkSession.createDataFrame(out, "way string, step int, kind string, lb long, ub long, model string, cost double")
+
     def fit_range(self, lb: int, ub: int, way: str = "merge", gap_policy: str = "per_gap", coreset_rows: int = 2000, weighting: str = "equal") -> Result:
+        return self.fit_ranges([(lb, ub)], way, gap_policy, coreset_rows, weighting)
+
+    def fit_ranges(self, spans: list[tuple[int, int]], way: str = "merge", gap_policy: str = "per_gap", coreset_rows: int = 2000, weighting: str = "equal") -> Result:
+        """One model of the rows in ranges that don't overlap; each is planned, and all their pieces are assembled at once."""
         began = time.monotonic()
-        if way == "scratch":
-            m = self.train(self.rows(lb, ub))
-            return Result(m, plan_scratch(lb, ub, self.cost, self.count_rows), time.monotonic() - began, round(self.count_rows(lb, ub)))
+        plans = [self.explain(lb, ub) for lb, ub in spans]
         if way == "auto":
-            plans = self.explain(lb, ub)
-            way = min(plans, key=lambda w: plans[w].cost)
-            return self.fit_range(lb, ub, way, gap_policy, coreset_rows, weighting)
-        plan = self.explain(lb, ub)[way]
+            way = min(plans[0], key=lambda w: sum(p[w].cost for p in plans))
+        plan = Plan(tuple(step for p in plans for step in p[way].steps), way)
         gaps = plan.gaps
+        scanned = round(sum(self.count_rows(a, b) for a, b in gaps))
         frames = [self.rows(a, b) for a, b in gaps]
-        if gap_policy == "pooled" and len(frames) > 1:
+        if (gap_policy == "pooled" or way == "scratch") and len(frames) > 1:
             at = F.lit(False)
             for a, b in gaps:
                 at = at | ((F.col(self.attr) >= a) & (F.col(self.attr) < b))
             frames = [self.df.where(at)]
+        if way == "scratch":
+            return Result(self.train(frames[0]), plan, time.monotonic() - began, scanned)
         names = [s.model for s in plan.steps if s.kind == "reuse"]
         if way == "coreset":
             parts = [self.coresets[n] for n in names] + [coreset.stored_coreset(f, self.family, coreset_rows, self.k, self.seed) for f in frames]
             m = coreset.fit_coreset(coreset.pool(parts, self.family), self.family, self.k, self.seed)
-            return Result(m, plan, time.monotonic() - began, round(sum(self.count_rows(a, b) for a, b in gaps)))
+            return Result(m, plan, time.monotonic() - began, scanned)
         models = [self.ranges[n][1] for n in names] + [self.train(f) for f in frames]
         m = merge(models, self.k, self.seed, weighting)
-        return Result(m, plan, time.monotonic() - began, round(sum(self.count_rows(a, b) for a, b in gaps)), merge_warnings(models))
+        return Result(m, plan, time.monotonic() - began, scanned, merge_warnings(models))
+
+    def fit(self, query: Predicate | str, way: str = "merge", eps: float | None = None, coreset_rows: int = 2000, weighting: str = "equal") -> Result:
+        """One model of the rows that a predicate, or the text of a WHERE clause, selects.
+
+        Tests of the range attribute alone use stored ranges; others stored cells,
+        where those cells that are selected in part are trained on with the rest
+        of the gap; without either the model is trained from scratch. With ``eps``
+        an answer that can't be trusted that far (a coreset of too few rows, a
+        merge with warnings) is replaced by one from scratch. An empty selection
+        is a ValueError.
+        """
+        p = parse(query) if isinstance(query, str) else query
+        began = time.monotonic()
+        spans = intervals(p, self.attr)
+        if spans is not None and self.ranges:
+            self.count_rows(0, 0)
+            low, high = self._ends
+            spans = [(int(max(a, low)), int(min(b, high))) for a, b in spans if max(a, low) < min(b, high)]
+            if not spans:
+                raise ValueError(f"no row is selected by {p.sql()}")
+            if way == "coreset" and eps is not None and coreset_rows < coreset.coreset_size(self.family, self.k, self._width(), eps):
+                out = self.fit_ranges(spans, "scratch")
+                out.warnings.append("scratch: the coresets are too small for eps")
+                return out
+            out = self.fit_ranges(spans, way, "per_gap", coreset_rows, weighting)
+        elif self.grid is not None and way != "scratch":
+            out = self._fit_tested(p, weighting, began)
+        else:
+            return self._fit_rows(p, began)
+        if eps is not None and out.warnings:
+            again = self._fit_rows(p, began)
+            again.warnings.append("scratch: " + ", ".join(out.warnings))
+            return again
+        return out
+
+    def _width(self) -> int:
+        return self.df.select(F.size("x").alias("d")).first()["d"]
+
+    def _fit_rows(self, p: Predicate, began: float) -> Result:
+        rows = self.df.where(p.column())
+        if rows.isEmpty():
+            raise ValueError(f"no row is selected by {p.sql()}")
+        m = self.train(rows)
+        return Result(m, Plan((Step("build", 0, int(m.n), None, self.cost.build(int(m.n))),), "scratch"), time.monotonic() - began, int(m.n))
+
+    def _fit_tested(self, p: Predicate, weighting: str, began: float) -> Result:
+        sure = partly = 0
+        for i, c in enumerate(self.grid.cells):
+            cell = dict(zip(self.grid.dims, c, strict=True))
+            if self.edges and cell["__tile"] is not None:
+                t = cell["__tile"]
+                cell[self.attr] = Interval(self.edges[t], self.edges[t + 1])
+            found = p.test(cell)
+            sure |= (found is True) << i
+            partly |= (found is None) << i
+        plan = plan_cover(self.grid, sure, {n: b for n, (b, _) in self.sets.items()}, self.cost)
+        models = [self.sets[n][1] for n in plan.chosen]
+        gap = plan.gap | partly
+        if gap:
+            rows = self.grid.selected(self.df, gap).where(p.column())
+            if not models or not rows.isEmpty():
+                if rows.isEmpty():
+                    raise ValueError(f"no row is selected by {p.sql()}")
+                models.append(self.train(rows))
+        if not models:
+            raise ValueError(f"no row is selected by {p.sql()}")
+        return Result(merge(models, self.k, self.seed, weighting), plan, time.monotonic() - began, self.grid.rows(gap), merge_warnings(models))
 
     def fit_cells(self, test, weighting: str = "equal") -> Result:
         """``test`` maps a cell's values to whether the query has it."""
@@ -151,5 +239,5 @@ class ReuseEngine:
         plan = plan_cover(self.grid, query, {n: b for n, (b, _) in self.sets.items()}, self.cost)
         models = [self.sets[n][1] for n in plan.chosen]
         if plan.gap:
-            models.append(self.train(self.df.where(self.grid.predicate(plan.gap))))
+            models.append(self.train(self.grid.selected(self.df, plan.gap)))
         return Result(merge(models, self.k, self.seed, weighting), plan, time.monotonic() - began, self.grid.rows(plan.gap), merge_warnings(models))

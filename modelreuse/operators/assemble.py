@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import numpy as np
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .learn import Model, weighted_kmeans
 
@@ -105,6 +107,14 @@ def average_parameters(models: list[Model], weighting: str = "equal") -> Model:
     return Model(models[0].family, sum(m.n for m in models), coef=coef, ones=sum(m.ones for m in models), exact=False)
 
 
+def average_cells(models: DataFrame, by: str, weighting: str = "equal") -> DataFrame:
+    """(``by``, n, coef): the mean coefficients of each group of stored models (n, coef), in one aggregation on the JVM."""
+    w = F.col("n") if weighting == "rows" else F.lit(1.0)
+    each = models.select(by, "n", w.alias("w"), F.posexplode("coef").alias("pos", "v"))
+    mean = each.groupBy(by, "pos").agg(F.sum("n").alias("n"), (F.sum(F.col("w") * F.col("v")) / F.sum("w")).alias("v"))
+    return mean.groupBy(by).agg(F.max("n").alias("n"), F.transform(F.array_sort(F.collect_list(F.struct("pos", "v"))), lambda e: e["v"]).alias("coef"))
+
+
 def merge(models: list[Model], k: int = 10, seed: int = 0, weighting: str = "equal") -> Model:
     families = {m.family for m in models}
     if len(families) != 1:

@@ -41,6 +41,38 @@ class CheapestPath:
             yield e["query_id"], i, e["src"], e["dst"], e["cost"], e["model"]
 
 
+MERGED = "query_id string, family string, n double, centres array<array<double>>, counts array<double>, weights array<double>, covariances array<array<array<double>>>, coef array<double>"
+
+
+class MergeModels:
+    """The merged model of each query's stored ones.
+
+    Takes a table (query_id, k, and the catalog's columns) partitioned by
+    query_id; a task holds the models of one query, no rows.
+    """
+
+    def __init__(self):
+        self.rows = []
+
+    def eval(self, row):
+        self.rows.append(row)
+
+    def terminate(self):
+        import numpy as np
+
+        from ..operators.assemble import merge
+        from ..operators.learn import Model
+
+        if not self.rows:
+            return
+        names = ("centres", "counts", "weights", "covariances", "coef")
+        value = lambda v: None if v is None else np.array(v, float)
+        rows = sorted(self.rows, key=lambda r: r["model_id"])
+        m = merge([Model(r["family"], r["n"], ones=r["ones"] or 0.0, **{a: value(r[a]) for a in names}) for r in rows], rows[0]["k"])
+        yield rows[0]["query_id"], m.family, float(m.n), *[None if getattr(m, a) is None else getattr(m, a).tolist() for a in names]
+
+
 def register(spark: SparkSession) -> None:
-    """``cheapest_path(TABLE(edges) PARTITION BY query_id)`` in SQL."""
+    """``cheapest_path(TABLE(edges) PARTITION BY query_id)`` and ``merge_models(TABLE(models) PARTITION BY query_id)`` in SQL."""
+    spark.udtf.register("merge_models", udtf(MergeModels, returnType=MERGED))
     spark.udtf.register("cheapest_path", udtf(CheapestPath, returnType=RETURNS))

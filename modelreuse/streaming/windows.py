@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators import coreset
+from ..sources.scratch import dropped, folder, stored
+
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, path: str) -> DataFrame:
-    """A file stream; event time is a UTC timestamp, as watermarks need one."""
-    return spark.readStream.schema(SCHEMA).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+def event_stream(spark: SparkSession, path: str, files: int | None = None) -> DataFrame:
+    """A file stream over a folder, ``files`` of them a batch; event time is a UTC timestamp, as watermarks need one."""
+    reader = spark.readStream.schema(SCHEMA)
+    return (reader.option("maxFilesPerTrigger", files) if files else reader).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def day_models(events: DataFrame, late: str = "1 day", width: str = "1 day", slide: str | None = None) -> DataFrame:
@@ -54,3 +60,68 @@ def sessions(events: DataFrame, key: str = "user_id", gap: str = "1 hour", late:
     if events.isStreaming:
         events = events.withWatermark("ts", late)
     return events.groupBy(F.session_window("ts", gap).alias("w"), key).agg(F.count("*").alias("n"), F.avg(v).alias("mu"), F.var_pop(v).alias("var")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), key, "n", "mu", "var")
+
+
+STATE = "event_type string, n long, s double, q double"
+
+
+def _versions(spark: SparkSession, path: str, before: int) -> list[int]:
+    """The finished versions of a state below a batch's number: a replayed batch starts from what it started from."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = p.getFileSystem(spark._jsc.hadoopConfiguration())
+    found = [f.getPath() for f in fs.listStatus(p)] if fs.exists(p) else []
+    done = [int(f.getName()[2:]) for f in found if f.getName().startswith("v=") and fs.exists(spark._jvm.org.apache.hadoop.fs.Path(f, "_SUCCESS"))]
+    return sorted(v for v in done if v < before)
+
+
+def moments_by_type(spark: SparkSession, path: str, state: str | None = None, files: int | None = None) -> DataFrame:
+    """Counts, means and variances by type after a bounded stream.
+
+    Each batch adds its sums to the state of the batch before and writes it as a
+    version of its own, so a replay after a lost driver can't add a batch twice.
+    """
+    state = state or f"{folder(spark)}/moments-{uuid.uuid4().hex}"
+
+    def step(batch: DataFrame, number: int) -> None:
+        v = F.log1p("value")
+        own = batch.groupBy("event_type").agg(F.count("*").alias("n"), F.sum(v).alias("s"), F.sum(v * v).alias("q"))
+        old = _versions(batch.sparkSession, state, number)
+        if old:
+            own = own.union(batch.sparkSession.read.schema(STATE).parquet(f"{state}/v={old[-1]}"))
+        own.groupBy("event_type").agg(*[F.sum(c).alias(c) for c in ("n", "s", "q")]).write.mode("overwrite").parquet(f"{state}/v={number}")
+
+    event_stream(spark, path, files).writeStream.foreachBatch(step).option("checkpointLocation", f"{state}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    last = _versions(spark, state, 1 << 62)
+    if not last:
+        return spark.createDataFrame([], "event_type string, n long, mu double, var double")
+    mu = F.col("s") / F.col("n")
+    return spark.read.schema(STATE).parquet(f"{state}/v={last[-1]}").select("event_type", "n", mu.alias("mu"), (F.col("q") / F.col("n") - mu * mu).alias("var"))
+
+
+def rolling_coreset(stream: DataFrame, family: str, m: int, state: str, k: int = 10, seed: int = 0) -> DataFrame:
+    """A coreset of about ``m`` rows of all that a bounded stream (tid, x[, y]) has brought.
+
+    Each batch's coreset joins the one before, and the two are compressed to
+    ``m`` again; the state is a version for each batch, as in ``moments_by_type``.
+    """
+
+    def step(batch: DataFrame, number: int) -> None:
+        spark, old = batch.sparkSession, _versions(batch.sparkSession, state, number)
+        if batch.isEmpty():
+            return
+        new = coreset.build_coreset(batch, family, m, k, seed + number)
+        if old:
+            before = spark.read.parquet(f"{state}/v={old[-1]}")
+            held = stored(coreset.pool([new, before], family), "pooled")
+            new = coreset.compress(held, m, family, k, seed + number)
+        new.write.mode("overwrite").parquet(f"{state}/v={number}")
+        if old:
+            dropped(held)
+
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{state}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    last = _versions(stream.sparkSession, state, 1 << 62)
+    if not last:
+        raise ValueError("the stream has brought no row")
+    out = stream.sparkSession.read.parquet(f"{state}/v={last[-1]}")
+    out._family = family
+    return out
