@@ -116,12 +116,13 @@ def cell_algebra(spark, sf_dir):
     return spark.createDataFrame([tuple(g.rows(x) for x in (a, b, a & b, a | b, a & ~b))], "a long, b long, both_of long, either long, only_a long")
 
 
-@query(f"SELECT count(*)::DOUBLE AS rows FROM {WIDE} WHERE n_regionkey IN (0, 1) AND o_orderkey < 9000 AND o_orderkey >= 1500")
+@query(f"SELECT count(*)::DOUBLE AS rows FROM {WIDE}, {_SPAN} WHERE n_regionkey IN (0, 1) AND o_orderkey >= m // 10 AND o_orderkey < m * 7 // 10")
 def mixed_predicate_model(spark, sf_dir):
-    """A model for a range and a dimension together: from cells of regions by tiles of the key, and the rows of tiles cut in two."""
+    """A model for a range and a dimension together: from cells of regions by eighths of the key, and the rows of tiles cut in two."""
+    n = table(spark, sf_dir, "orders").agg(F.max("o_orderkey")).first()[0] + 1
     e = ReuseEngine(line_features(wide(spark, sf_dir)), "logreg", range_attr="o_orderkey")
-    e.materialize_cells(["n_regionkey"], edges=[0, 1000, 2000, 6000, 9000, 15000])
-    r = e.fit("n_regionkey IN (0, 1) AND o_orderkey < 9000 AND o_orderkey >= 1500", weighting="rows")
+    e.materialize_cells(["n_regionkey"], edges=[n * i // 8 for i in range(9)])
+    r = e.fit(f"n_regionkey IN (0, 1) AND o_orderkey >= {n // 10} AND o_orderkey < {n * 7 // 10}", weighting="rows")
     return spark.createDataFrame([(float(r.model.n),)], "rows double")
 
 
