@@ -92,10 +92,20 @@ def importance(df: DataFrame, family: str, k: int = 10, seed: int = 0, weight: s
 
 
 def draw(scored: DataFrame, m: int, seed: int = 0, how: str = "poisson") -> DataFrame:
-    """About (Poisson) or exactly (the others) m draws; adds ``w``, unbiased weights."""
+    """About (Poisson) or exactly (the others) m draws; adds ``w``, the weights.
+
+    Systematic and multinomial weights are unbiased. Poisson weights are ratio
+    estimates: unbiased ones, scaled so that they add up to the input's weight
+    (a bias of order 1/m, for a smaller spread), so that pooled coresets have
+    their parts' proportions.
+    """
     if how == "poisson":
         keep = F.least(F.lit(1.0), m * F.col("p"))
-        return scored.where(unit_hash(F.col("tid"), seed, "draw") < keep).withColumn("w", F.col("w_in") / keep)
+        chance, hit = keep < 1, unit_hash(F.col("tid"), seed, "draw") < keep
+        # The number of drawn rows is random, and with it their weight: rows drawn by chance are scaled to the weight they stand for.
+        s = scored.agg(F.sum(F.when(chance, F.col("w_in"))).alias("of"), F.sum(F.when(chance & hit, F.col("w_in") / keep)).alias("drawn")).first()
+        scale = s["of"] / s["drawn"] if s["drawn"] else 1.0
+        return scored.where(hit).withColumn("w", F.col("w_in") / keep * F.when(chance, scale).otherwise(1.0))
     if how == "systematic":
         # Hits of (i + 1/2) / m in the cumulative probability, in two levels: buckets of ids, then rows.
         b = scored.withColumn("__b", F.pmod(F.xxhash64("tid", F.lit(seed)), F.lit(256)))

@@ -207,6 +207,25 @@ def test_hashes_of_purposes_are_independent(spark):
         assert abs(c["n"] - 500) < 5 * 500**0.5 and abs(c["w"] - one.count()) < 0.1 * one.count()
 
 
+def test_poisson_weights_are_calibrated(spark):
+    """Drawn rows weigh what they stand for; rows taken for certain keep their own weight; estimates have no visible bias."""
+    # Ten heavy rows are certain at m = 100, the other thousand are drawn.
+    d = spark.range(1010).select(F.col("id").alias("tid"), F.when(F.col("id") < 10, 300.0).otherwise(1.0).alias("w_in"))
+    d = d.withColumn("p", F.when(F.col("tid") < 10, 0.05).otherwise(0.0005)).cache()
+    tids = 0.0
+    for seed in range(20):
+        got = coreset.draw(d, 100, seed).toPandas()
+        assert (got.w[got.tid < 10] == 300).all() and (got.tid < 10).sum() == 10
+        assert got.w.sum() == pytest.approx(4000)
+        rest = got[got.tid >= 10]
+        assert 0 < len(rest) < 100
+        tids += (rest.w * rest.tid).sum() / 20
+    # Sum of ids 10..1009; the mean of 20 draws of about 50 rows has a spread of some 1.8 % here.
+    assert tids == pytest.approx(509_500, rel=0.09)
+    assert coreset.draw(d.where("tid < 0"), 100).count() == 0
+    assert coreset.draw(d.where("tid < 10"), 1000).agg(F.sum("w")).first()[0] == 3000
+
+
 def test_sets_of_cells_are_trained_together(spark):
     """Overlapping sets of cells in one training equal models of their rows trained alone."""
     d = blobs(spark, 3000, 3, 3).withColumn("y", (F.get("x", 0) > 0).cast("double")).withColumn("c", F.pmod("tid", F.lit(4)))
