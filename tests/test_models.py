@@ -261,3 +261,37 @@ def test_gmm_surrogate_by_hand(spark):
     s = alpha * near / mean + 2 * alpha * cost[at] / (n[at] * mean) + 4 * len(x) / n[at]
     got = {r["tid"]: r["p"] for r in coreset.importance(d, "gmm", 3).collect()}
     assert np.allclose([got[r["tid"]] for r in rows], s / s.sum())
+
+
+def test_stacked_kernels_and_blocks_equal_one_set_at_a_time(spark, monkeypatch):
+    """Sets with unlike numbers of centres, blocks that split a cell, a cell of one row; against NumPy on all rows."""
+    rng = np.random.default_rng(4)
+    x, cells = rng.normal(size=(700, 3)) * [1, 30, 0.1] + [0, 1e4, 5], ["a"] * 400 + ["b"] * 299 + ["c"]
+    w = rng.uniform(0.5, 2, 700)
+    d = spark.createDataFrame([(c, v.tolist(), 0.0, float(u), i) for i, (c, v, u) in enumerate(zip(cells, x, w, strict=True))], "cell string, x array<double>, y double, w double, tid long")
+    monkeypatch.setattr(learn, "BLOCK_ROWS", 50)
+    packed = learn.blocks(d)
+    assert {r["cell"]: r["n"] for r in packed.groupBy("cell").agg(F.sum("n").alias("n")).collect()} == {"a": 400, "b": 299, "c": 1}
+    members = {"a": ["ab", "ac"], "b": ["ab"], "c": ["ac"]}
+    inside = {"ab": np.isin(cells, ["a", "b"]), "ac": np.isin(cells, ["a", "c"])}
+    mix = lambda k: Model("gmm", 0, centres=x[:k], weights=np.full(k, 1 / k), covariances=np.stack([np.diag([1.0, 900.0, 0.01]) * (i + 1) for i in range(k)]))
+    models, centres = {"ab": mix(4), "ac": mix(2)}, {"ab": x[:5], "ac": x[10:12]}
+    for rows in (d, packed):
+        sums = reduce_cells(rows, learn._kmeans_sums, centres, members)
+        for q, c in centres.items():
+            xs, ws = x[inside[q]], w[inside[q]]
+            far = ((xs[:, None] - c[None]) ** 2).sum(2)
+            want = [np.bincount(far.argmin(1), v, len(c)) for v in (ws, *(ws[:, None] * xs).T)]
+            assert np.allclose(sums[q], np.concatenate([*want, [ws @ far.min(1)]]), rtol=1e-6)
+        sums = reduce_cells(rows, learn._gmm_sums, models, members)
+        for q, m in models.items():
+            xs, ws, k = x[inside[q]], w[inside[q]], len(m.centres)
+            ld = learn.log_density(m, xs)
+            p = np.exp(ld - ld.max(1, keepdims=True))
+            r = p / p.sum(1, keepdims=True) * ws[:, None]
+            second = np.einsum("nk,ni,nj->kij", r, xs, xs)
+            assert np.allclose(sums[q], np.concatenate([r.sum(0), (r.T @ xs).ravel(), second.ravel(), [ws @ (ld.max(1) + np.log(p.sum(1)))]]), rtol=1e-7)
+        far = measure.differences(rows, {q: (models[q], mix(3)) for q in models}, members)
+        for q, m in models.items():
+            a, b = (abs(w[inside[q]] @ np.log(np.exp(learn.log_density(v, x[inside[q]])).sum(1))) for v in (m, mix(3)))
+            assert far[q] == pytest.approx(1 - min(a, b) / max(a, b), abs=1e-9)
