@@ -76,3 +76,15 @@ def test_stored_coresets_scan_no_base_rows_and_models_come_back(spark, sf, tmp_p
     other = ReuseEngine(d, "logreg", range_attr="l_orderkey")
     other.restore(f"file://{tmp_path}/models", "lines")
     assert (other.fit_range(0, 1500).model.coef == e.fit_range(0, 1500).model.coef).all()
+
+
+#: Queries that once made their data up.
+FROM_TABLES = [
+    "relevant_models",
+]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_query_needs_its_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        q.QUERIES[name](spark, str(tmp_path)).collect()
