@@ -81,6 +81,7 @@ def test_stored_coresets_scan_no_base_rows_and_models_come_back(spark, sf, tmp_p
 #: Queries that once made their data up.
 FROM_TABLES = [
     "relevant_models",
+    "strategy_nodes",
 ]
 
 
