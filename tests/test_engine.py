@@ -82,6 +82,7 @@ def test_stored_coresets_scan_no_base_rows_and_models_come_back(spark, sf, tmp_p
 FROM_TABLES = [
     "relevant_models",
     "strategy_nodes",
+    "strategy_edges_merge",
 ]
 
 
