@@ -83,6 +83,7 @@ FROM_TABLES = [
     "relevant_models",
     "strategy_nodes",
     "strategy_edges_merge",
+    "cheapest_path",
 ]
 
 
