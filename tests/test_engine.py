@@ -84,6 +84,7 @@ FROM_TABLES = [
     "strategy_nodes",
     "strategy_edges_merge",
     "cheapest_path",
+    "cheapest_path_table_function",
 ]
 
 
