@@ -85,6 +85,7 @@ FROM_TABLES = [
     "strategy_edges_merge",
     "cheapest_path",
     "cheapest_path_table_function",
+    "strategy_costs",
 ]
 
 
