@@ -86,6 +86,7 @@ FROM_TABLES = [
     "cheapest_path",
     "cheapest_path_table_function",
     "strategy_costs",
+    "coverage_ratio",
 ]
 
 
