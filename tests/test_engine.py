@@ -87,6 +87,7 @@ FROM_TABLES = [
     "cheapest_path_table_function",
     "strategy_costs",
     "coverage_ratio",
+    "equi_width_ranges",
 ]
 
 
