@@ -88,6 +88,7 @@ FROM_TABLES = [
     "strategy_costs",
     "coverage_ratio",
     "equi_width_ranges",
+    "coreset_size_table",
 ]
 
 
