@@ -89,6 +89,7 @@ FROM_TABLES = [
     "coverage_ratio",
     "equi_width_ranges",
     "coreset_size_table",
+    "range_candidates",
 ]
 
 
