@@ -90,6 +90,7 @@ FROM_TABLES = [
     "equi_width_ranges",
     "coreset_size_table",
     "range_candidates",
+    "candidate_utility",
 ]
 
 
