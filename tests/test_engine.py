@@ -91,6 +91,7 @@ FROM_TABLES = [
     "coreset_size_table",
     "range_candidates",
     "candidate_utility",
+    "greedy_selection",
 ]
 
 
@@ -98,3 +99,10 @@ FROM_TABLES = [
 def test_query_needs_its_table(spark, tmp_path, name):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         q.QUERIES[name](spark, str(tmp_path)).collect()
+
+
+def test_greedy_selection_counts_orders(spark, sf):
+    keys = [r[0] for r in table(spark, sf, "orders").select("o_orderkey").collect()]
+    m = max(keys) + 1
+    cost = [r["cost"] for r in q.greedy_selection(spark, sf).collect()]
+    assert cost[0] == sum(m * a // 20 <= k < m * b // 20 for a, b in q.ASKED_LOG for k in keys) and cost == sorted(cost, reverse=True) and cost[3] < cost[0]
