@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dropped, fresh, load, written
+from .common import dropped, fresh, load, meeting, written
 
 
 def _pattern(smallest: int, largest: int) -> str:
@@ -80,23 +80,25 @@ def grouped(recipes: DataFrame) -> DataFrame:
 def deduplicated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """The documents that stay, with all their columns.
 
-    Only identifiers of the rows to drop meet the documents. A text's rows that
-    share even the doc_id are told apart by a count and reduced in their own branch.
+    Only identifiers of the rows to drop meet the documents, and only documents
+    that may have one of them move for it. A text's rows that share even the
+    doc_id are told apart by a count and reduced in their own branch.
     """
     recipes = chunk_recipes(docs, id_col, text_col, **options)
     drop = grouped(recipes).where("not kept").select(F.col("doc_id").alias("__id"), "keep_id", "text_sha256").groupBy("__id", "text_sha256").agg(F.bool_or(F.col("__id").eqNullSafe(F.col("keep_id"))).alias("__twin")).withColumnRenamed("text_sha256", "__sha")
     drop = written(drop, "dropped")
     dropped(recipes)
     (own,) = fresh(docs.columns, "__own")
-    keyed = docs.withColumn(own, F.sha2(F.coalesce(F.col(text_col), F.lit("")), 256))
+    apart = meeting(docs, docs[id_col], drop, drop["__id"], may=False)
+    keyed = meeting(docs, docs[id_col], drop, drop["__id"]).withColumn(own, F.sha2(F.coalesce(F.col(text_col), F.lit("")), 256))
     here = keyed[id_col].eqNullSafe(drop["__id"]) & (keyed[own] == drop["__sha"])
     whole = keyed.join(drop.where("not __twin"), here, "left_anti")
     twins = drop.where("__twin")
     if twins.isEmpty():
-        return whole.drop(own)
+        return apart.unionByName(whole.drop(own))
     rest = whole.join(twins, here, "left_anti")
     single = whole.join(twins, here, "left_semi").dropDuplicates([id_col, own])
-    return rest.unionByName(single).drop(own)
+    return apart.unionByName(rest.unionByName(single).drop(own))
 
 
 def op2_exact_dedup(spark, sf_dir: str) -> DataFrame:

@@ -39,7 +39,7 @@ def unbroadcast(spark):
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
 
 
-@pytest.mark.parametrize("keep", [jaccard.one_of_each])
+@pytest.mark.parametrize("keep", [exact_dedup.deduplicated, jaccard.one_of_each])
 def test_texts_that_stay_do_not_move(spark, keep, unbroadcast):
     rows = [(i, " ".join(f"w{i}x{j}" for j in range(30))) for i in range(200)] + [(500 + i, " ".join(f"w{i}x{j}" for j in range(30))) for i in range(5)]
     d = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
