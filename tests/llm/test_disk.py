@@ -1,6 +1,7 @@
 """What moves and what stays on disk: wide rows that meet nothing stay where they are, and tables go once they are used up."""
 
 import os
+import random
 
 import pytest
 
@@ -72,3 +73,29 @@ def test_prefixes_go_before_the_passes(spark, docs, monkeypatch):  # noqa: F811
     jaccard.near_duplicates(docs).collect()
     assert "nodes" in at["postings"] and "nodes" not in at["pairs"] and "members" in at["pairs"]
     assert "shared" in at["postings"]  # a table: the shuffle behind it is gone before the postings' one
+
+
+def copies(n, words=150, seed=11):
+    """A text and copies of it with one or two words changed: two changes are near to the text, and hardly to each other."""
+    rng, base = random.Random(seed), [f"w{i}" for i in range(words)]
+    out = [(0, " ".join(base))]
+    for i in range(1, n):
+        t = list(base)
+        for j in rng.sample(range(words), 1 + i % 2):
+            t[j] = f"x{i}y{j}"
+        out.append((i, " ".join(t)))
+    return out
+
+
+def test_pairs_grow_with_the_copies_and_not_with_their_square(spark, monkeypatch):
+    compared = []
+
+    def counted(pairs, *rest):
+        compared.append(pairs.count())
+        return verified(pairs, *rest)
+
+    verified = jaccard._verified
+    monkeypatch.setattr(jaccard, "_verified", counted)
+    d = spark.createDataFrame(copies(400), "doc_id long, text string").repartition(3)
+    assert {r["component_id"] for r in jaccard.near_duplicates(d).collect()} == {0}
+    assert sum(compared) <= 5 * 400, compared
