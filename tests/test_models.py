@@ -295,3 +295,54 @@ def test_stacked_kernels_and_blocks_equal_one_set_at_a_time(spark, monkeypatch):
         for q, m in models.items():
             a, b = (abs(w[inside[q]] @ np.log(np.exp(learn.log_density(v, x[inside[q]])).sum(1))) for v in (m, mix(3)))
             assert far[q] == pytest.approx(1 - min(a, b) / max(a, b), abs=1e-9)
+
+
+def test_mixture_tiles_are_small_and_hold_rows_far_from_all_components():
+    """Tiles fit a core's cache for any number of sets; rows whose densities no double holds still count."""
+    rng = np.random.default_rng(5)
+    x, w = rng.normal(size=(700, 3)), rng.uniform(0.5, 2, 700)
+    x[[3, 300, 699]] += 1e3
+    models = []
+    for n in range(65):
+        k = 3 + n % 8
+        models.append(Model("gmm", 0, centres=rng.normal(size=(k, 3)), weights=np.full(k, 1 / k), covariances=np.stack([np.diag(rng.uniform(0.2, 2, 3)) for _ in range(k)])))
+    models[7].covariances = models[7].covariances * 1e-220  # densities over what a double holds at its centre
+    x[5] = models[7].centres[0]
+    tiles = list(learn.densities_of(models)(x))
+    assert max(t[3].size for t in tiles) <= learn.TILE
+    assert sum((t[0].stop - t[0].start) * t[4].shape[1] for t in tiles) >= 65 * 700
+    for n, (m, got) in enumerate(zip(models, learn._gmm_sums.stacked(models)(x, None, w), strict=True)):
+        if n == 7:
+            assert np.isfinite(got).all()
+            continue
+        ld = learn.log_density(m, x)
+        top = ld.max(1)
+        p = np.exp(ld - top[:, None])
+        r = p / p.sum(1, keepdims=True) * w[:, None]
+        want = np.concatenate([r.sum(0), (r.T @ x).ravel(), np.einsum("nk,ni,nj->kij", r, x, x).ravel(), [w @ (top + np.log(p.sum(1)))]])
+        assert np.allclose(got, want, rtol=1e-7, atol=1e-7)
+
+
+def test_starts_of_many_sets_are_made_in_tasks(spark, monkeypatch, tmp_path):
+    import os
+
+    d = blobs(spark, 900, 3, 3).withColumn("c", F.pmod("tid", F.lit(4)))
+    p = learn.prepared(d, F.col("c")).cache()
+    members = {str(c): [q for q in ("0", "1", "2", "3", "01", "02", "123", "0123") if str(c) in q] for c in range(4)}
+    samples = learn._pooled(learn.seed_rows(p, 0, 3), members)
+    want = {q: weighted_kmeans(x, w, 3, 0, 3) for q, (x, w) in samples.items()}
+    log, real = str(tmp_path / "pids"), weighted_kmeans
+
+    def spy(*a):
+        with open(log, "a") as f:
+            f.write(f"{os.getpid()}\n")
+        return real(*a)
+
+    monkeypatch.setattr(learn, "weighted_kmeans", spy)
+    models = learn.gmm_cells(p, 3, iters=1, members=members)
+    pids = open(log).read().split()
+    assert len(pids) == len(models) == 8 and str(os.getpid()) not in pids
+    got = learn.clustered(p, 3, 0, members)
+    for q, (c, n, sse) in want.items():
+        assert got[q][0] == pytest.approx(samples[q][1].sum()) and np.allclose(got[q][1], c) and np.allclose(got[q][2], n) and got[q][3] == pytest.approx(sse)
+    p.unpersist()
